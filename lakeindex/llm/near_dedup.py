@@ -188,4 +188,5 @@ def near_duplicates(docs: DataFrame, words: int = 5, similarity: float | Fractio
     more = grid.groupBy("component", "i", "j").applyInArrow(link, edge)
     final = components(part.select(F.col("component").alias("a"), F.col("node").alias("b")).unionByName(more)).select(F.col("node").alias("n"), "component")
     ids = member.select("doc_id", "n_shingles", "rep").join(final, F.col("rep") == F.col("n"), "left")
-    return ids.select("doc_id", "n_shingles", F.coalesce("component", "rep").alias("component_id")).withColumn("kept", F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(True)))
+    own_id = F.when(F.col("doc_id").isNotNull(), F.coalesce("component", "rep"))
+    return ids.select("doc_id", "n_shingles", own_id.alias("component_id")).withColumn("kept", F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(True)))
