@@ -2,7 +2,10 @@
 
 from __future__ import annotations
 
+import atexit
+import contextlib
 import tempfile
+import uuid
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -22,9 +25,30 @@ def shared_folder(spark: SparkSession) -> str:
 
 
 def cut(df: DataFrame) -> DataFrame:
-    """``df`` stored in the shared folder, so that neither a lost executor nor a second use computes it again."""
-    shared_folder(df.sparkSession)
-    return df.checkpoint(eager=True)
+    """``df`` written to the shared folder and read from there.
+
+    Neither a lost executor nor a second use computes it again. A written table, unlike a checkpoint, also has the
+    size of its files as its size; a checkpoint keeps its plan's estimate, which multiplies with every join, and after some
+    rounds of joins the estimate alone fills the driver. What an application has written goes when its driver ends.
+    """
+    spark = df.sparkSession
+    folder = shared_folder(spark)
+    if folder not in _folders:
+        _folders.add(folder)
+        atexit.register(drop, spark, f"{folder}/cut")
+    path = f"{folder}/cut/{uuid.uuid4().hex}"
+    df.write.parquet(path)
+    return spark.read.schema(df.schema).parquet(path)
+
+
+_folders: set[str] = set()
+
+
+def drop(spark: SparkSession, path: str) -> None:
+    """Deletes a folder, if the session still runs."""
+    with contextlib.suppress(Exception):
+        at = spark._jvm.org.apache.hadoop.fs.Path(path)
+        at.getFileSystem(spark._jsc.hadoopConfiguration()).delete(at, True)
 
 
 def unplaced(c: Column) -> Column:
