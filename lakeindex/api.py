@@ -7,6 +7,7 @@ from collections.abc import Callable
 from typing import Any
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 from lakeindex.advisor import Advisor
 from lakeindex.config import IndexConfig
@@ -118,13 +119,13 @@ class Indexes:
         """Finds the source files with a value through a locator or lineage index, and hands each over with the rows that stay."""
         e = self.entry(name)
         with self.catalog.paused():
-            rows = self.read(name).where(self.read(name)[column] == value)
+            rows = self.read(name).where(F.col(column) == value)
             ids = {r[0] for r in rows.select("__origin").distinct().collect()}
             out = []
             for f in e.files:
                 if f.file_id in ids:
                     df = self.spark.read.format(e.source_format).options(**e.source_options).load(f.path)
-                    rewrite_file(f.path, df.where(df[column] != value))
+                    rewrite_file(f.path, df.where(F.col(column).isNull() | (F.col(column) != value)))
                     out.append(f.path)
         return out
 

@@ -162,7 +162,14 @@ def _rewrite(rows: DataFrame, config: IndexConfig, path: str) -> None:
     kind = KINDS[config.kind]
     if kind.bucketed:
         keys = kind.keys(config)
-        write_buckets(rows.repartition(config.buckets, *keys), path, config.buckets, keys, config.sort)
+        # Spark drops the repartitioning of rows that lie in these buckets already, and must then still read bucket by bucket.
+        conf, auto = rows.sparkSession.conf, "spark.sql.sources.bucketing.autoBucketedScan.enabled"
+        before = conf.get(auto)
+        conf.set(auto, "false")
+        try:
+            write_buckets(rows.repartition(config.buckets, *keys), path, config.buckets, keys, config.sort)
+        finally:
+            conf.set(auto, before)
     else:
         kind.write(rows, config, path)
 

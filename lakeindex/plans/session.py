@@ -161,10 +161,14 @@ def is_enabled(spark: SparkSession) -> bool:
     return spark._jsparkSession.experimental().extraOptimizations().size() > 0
 
 
+#: Failures of ``rewrite``, which gave the plain query back.
+failed: list[str] = []
+
+
 def errors(spark: SparkSession) -> list[str]:
     """What went wrong inside the optimizer so far; the queries concerned ran without indexes."""
     key = id(spark._jsparkSession)
-    return _rules[key][0].errors if key in _rules else []
+    return failed + (_rules[key][0].errors if key in _rules else [])
 
 
 @contextlib.contextmanager
@@ -183,8 +187,12 @@ def rewrite(df: DataFrame) -> DataFrame:
     spark = df.sparkSession
     catalog = catalog_of(spark)
     with catalog.paused():
-        plan = df._jdf.queryExecution().optimizedPlan()
-        return jvm_of(spark).frame(Rewriter(spark, catalog).apply(plan))
+        try:
+            plan = df._jdf.queryExecution().optimizedPlan()
+            return jvm_of(spark).frame(Rewriter(spark, catalog).apply(plan))
+        except Exception as e:
+            failed.append(str(e)[:2000])
+            return df
 
 
 def executed(df: DataFrame) -> str:
