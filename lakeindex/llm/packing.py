@@ -31,7 +31,7 @@ def _piecer(path: str, capacity: int, with_ids: bool) -> Callable[[Iterator[pa.R
         coder = encoder(path)
         for batch in batches:
             docs = batch.column(0).to_pylist()
-            for first, texts in chunks(batch.column(1).to_pylist()):
+            for first, texts in chunks(batch.column(1)):
                 out: list[tuple] = []
                 for doc, ids in zip(docs[first:], coder.encode(texts), strict=False):
                     ids += _END

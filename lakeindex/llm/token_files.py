@@ -130,7 +130,7 @@ def _writer(folder: str, path: str, end_id: int) -> Callable[[Iterator[pa.Record
 
         for batch in batches:
             ids = batch.column(0).to_pylist()
-            for first, texts in chunks(batch.column(1).to_pylist()):
+            for first, texts in chunks(batch.column(1)):
                 for d, c in zip(ids[first:], coder.encode(texts), strict=False):
                     docs.append(d)
                     coded.append(c + end)

@@ -9,10 +9,13 @@ import re
 from collections.abc import Iterator
 from itertools import islice
 
+import pyarrow as pa
+import pyarrow.compute as pc
+
 os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
 
 #: Characters of text whose words are looked up together, words that a process remembers, and their greatest length.
-CHUNK, REMEMBERED, LONGEST = 1 << 21, 1_000_000, 48
+CHUNK, REMEMBERED, LONGEST = 1 << 21, 600_000, 32
 #: Words encoded by one call of the library.
 JOINED = 50
 #: A space beside other white space: there a pre-token may span the space.
@@ -177,11 +180,15 @@ def encoder(path: str) -> Encoder:
     return _encoders[path]
 
 
-def chunks(texts: list[str | None]) -> Iterator[tuple[int, list[str]]]:
-    """Runs of texts of about ``CHUNK`` characters, with the place of the first; null reads as empty."""
-    first, size = 0, 0
-    for i, t in enumerate(texts):
-        size += len(t or "")
-        if size >= CHUNK or i == len(texts) - 1:
-            yield first, [x or "" for x in texts[first : i + 1]]
-            first, size = i + 1, 0
+def chunks(texts: pa.Array) -> Iterator[tuple[int, list[str]]]:
+    """Runs of texts of about ``CHUNK`` bytes, with the place of the first; null reads as empty.
+
+    Only the run at hand is turned into Python strings.
+    """
+    size = pc.fill_null(pc.binary_length(texts), 0).to_numpy(zero_copy_only=False).astype("int64").cumsum()
+    first = 0
+    while first < len(texts):
+        before = int(size[first - 1]) if first else 0
+        last = max(first + 1, int(size.searchsorted(before + CHUNK, side="right")))
+        yield first, [x or "" for x in texts.slice(first, last - first).to_pylist()]
+        first = last
