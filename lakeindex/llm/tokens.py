@@ -15,7 +15,7 @@ import pyarrow.compute as pc
 os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
 
 #: Characters of text whose words are looked up together, words that a process remembers, and their greatest length.
-CHUNK, REMEMBERED, LONGEST = 1 << 21, 600_000, 32
+CHUNK, REMEMBERED, LONGEST = 1 << 21, 700_000, 32
 #: Words encoded by one call of the library.
 JOINED = 50
 #: A space beside other white space: there a pre-token may span the space.
@@ -109,7 +109,7 @@ class Encoder:
             ids = got[stem] if stem in got else known[stem]
             got[w] = ids + self.marks[mark] if mark else ids
         if len(known) + len(got) > REMEMBERED:
-            for w in list(islice(known, len(known) // 2)):
+            for w in list(islice(known, REMEMBERED // 2, None)):  # early words are the frequent ones
                 del known[w]
         known.update((w, x) for w, x in got.items() if len(w) <= LONGEST)
         return got
