@@ -37,27 +37,42 @@ def speedup(base: float, new: float) -> float:
     return base / new
 
 
-def scan_rows(df: DataFrame) -> int:
-    """Rows that come out of a query's file scans; runs the query."""
+def metric(df: DataFrame, node: str, name: str) -> int:
+    """The sum of a metric over all operators of one class in a query's final plan; runs the query."""
     plan = df._jdf.queryExecution().executedPlan()
     df._jdf.queryExecution().toRdd().count()
     total, todo = 0, [plan]
     while todo:
         p = todo.pop()
-        name = p.getClass().getSimpleName()
-        if name == "AdaptiveSparkPlanExec":
+        kind = p.getClass().getSimpleName()
+        if kind == "AdaptiveSparkPlanExec":
             todo.append(p.executedPlan())
             continue
-        if name.endswith("QueryStageExec"):
+        if kind.endswith("QueryStageExec"):
             todo.append(p.plan())
             continue
-        if name == "FileSourceScanExec":
-            total += p.metrics().apply("numOutputRows").value()
+        if kind == node:
+            total += p.metrics().apply(name).value()
         children = p.children()
         todo += [children.apply(i) for i in range(children.size())]
     return int(total)
 
 
+def scan_rows(df: DataFrame) -> int:
+    """Rows that come out of a query's file scans; runs the query."""
+    return metric(df, "FileSourceScanExec", "numOutputRows")
+
+
+def scan_files(df: DataFrame) -> int:
+    """Files that a query's scans open; runs the query."""
+    return metric(df, "FileSourceScanExec", "numFiles")
+
+
+def shuffle_bytes(df: DataFrame) -> int:
+    """Bytes that a query's exchanges write; runs the query."""
+    return metric(df, "ShuffleExchangeExec", "shuffleBytesWritten")
+
+
 def skipped(df: DataFrame, table_rows: int) -> float:
     """The share of a table's rows that a query did not have to read."""
     return 1 - scan_rows(df) / table_rows

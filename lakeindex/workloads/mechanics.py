@@ -13,6 +13,7 @@ from lakeindex.advisor import Advisor
 from lakeindex.api import Indexes, sql_command
 from lakeindex.config import ORIGIN, IndexConfig
 from lakeindex.errors import ConcurrentOpAborted, IndexError_, LineageRequired, StateError
+from lakeindex.functions import bloom_positions, bloom_size
 from lakeindex.operators import actions
 from lakeindex.operators.kinds import KINDS, Range
 from lakeindex.oplog import states
@@ -128,14 +129,20 @@ def s06(spark, sf_dir):
     return ix.read("blk").select("user_id", "block").distinct()
 
 
-@query("s07_bloom", "SELECT user_id, CAST(0 AS BIGINT) AS missed FROM events WHERE user_id < 20 GROUP BY user_id")
+@query("s07_bloom", "SELECT user_id, CAST(0 AS BIGINT) AS missed FROM events GROUP BY user_id")
 def s07(spark, sf_dir):
+    """Every user is looked up in the filter of the file that holds them: none may be missed."""
     ix, _, df = copy(spark, sf_dir, "events", "user_id", 8, range(8))
     ix.create(df, IndexConfig("bl", ("user_id",), (), kind="bloom", options={"expected": 1000}))
     e = ix.entry("bl")
-    chunk = {f.file_id: int(f.path.split("chunk=")[1].split("/")[0]) for f in e.files}
-    users = [r[0] for r in df.where("user_id < 20").select("user_id").distinct().collect()]
-    return rows(spark, [(u, int(u % 8 not in {chunk[i] for i in bloom_files(spark, e, "user_id", [f"'{u}'"])})) for u in users], "user_id long, missed long")
+    places = rows(spark, [(int(f.path.split("chunk=")[1].split("/")[0]), f.file_id) for f in e.files], f"chunk int, {ORIGIN} long")
+    at = F.explode(bloom_positions(F.col("user_id").cast("string"), *bloom_size(1000, 0.01)))
+    asked = df.select("user_id", "chunk").distinct().join(F.broadcast(places), "chunk").select("user_id", ORIGIN, at.alias("at"))
+    asked = asked.select("user_id", ORIGIN, F.expr("bitmap_bucket_number(at + 1)").alias("part"), F.expr("bitmap_bit_position(at + 1)").alias("bit"))
+    byte = F.expr("CAST(conv(hex(substring(bits, CAST(bit DIV 8 + 1 AS INT), 1)), 16, 10) AS INT)")
+    unset = F.coalesce(F.expr("(byte >> CAST(bit % 8 AS INT)) & 1"), F.lit(0)) == 0
+    probed = asked.join(ix.read("bl"), [ORIGIN, "part"], "left").withColumn("byte", byte)
+    return probed.groupBy("user_id").agg(F.max(unset.cast("long")).alias("missed"))
 
 
 @query("s08_minmax", "SELECT event_id % 8 AS chunk, min(value) AS lo, max(value) AS hi, count(*) AS n FROM events GROUP BY event_id % 8")
@@ -842,10 +849,10 @@ for _how, _not in (("left_semi", ""), ("left_anti", "NOT ")):
     query(f"h04_hybrid_join_{_how}", f"SELECT count(*) AS n, sum(event_id)::BIGINT AS s FROM {_EVJ} WHERE {_not}EXISTS (SELECT 1 FROM customer WHERE c_custkey = user_id)")(_hybrid_join(_how))
 
 
-@query("h05_hybrid_sorted", "SELECT user_id, event_id FROM events WHERE event_id % 8 <> 0 AND user_id < 5")
+@query("h05_hybrid_sorted", "SELECT user_id, event_id FROM events WHERE event_id % 8 <> 0")
 def h05(spark, sf_dir):
     _, _, df = _changed(spark, sf_dir)
-    return rewrite(df.where("user_id < 5").select("user_id", "event_id").orderBy("user_id", "event_id"))
+    return rewrite(df.where("user_id IS NOT NULL").select("user_id", "event_id").orderBy("user_id", "event_id"))
 
 
 @query("h07_hybrid_threshold", values("why string", ("TOO_STALE",)))

@@ -6,7 +6,7 @@ from functools import partial
 
 from pyspark.sql import DataFrame, SparkSession
 
-from lakeindex.workloads import benchmarks, catalogue, mechanics
+from lakeindex.workloads import benchmarks, catalogue, mechanics, surface  # noqa: F401  (surface adds to mechanics.QUERIES)
 from lakeindex.workloads.lab import Query, run
 
 
