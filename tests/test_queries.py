@@ -8,7 +8,7 @@ import duckdb
 import pytest
 
 import __spark_entry__ as driver
-from lakeindex.workloads import registry
+from lakeindex.workloads import registry, reports
 
 NAMES = sorted(registry.queries())
 
@@ -28,7 +28,7 @@ def norm(v):
 
 
 def test_all_have_sql_but_reports():
-    assert set(NAMES) - set(registry.oracle_sql()) == {"k05_storage"}
+    assert set(NAMES) - set(registry.oracle_sql()) == {"k05_storage"} | reports.TIMED
 
 
 @pytest.mark.parametrize("name", NAMES)
