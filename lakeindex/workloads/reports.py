@@ -12,7 +12,7 @@ from lakeindex.config import IndexConfig
 from lakeindex.plans.session import rewrite
 from lakeindex.workloads.benchmarks import MICRO
 from lakeindex.workloads.lab import chunks, drop_files, fresh, lab, tables
-from lakeindex.workloads.mechanics import _MB, _Q6, _Q17, _changed, _recommend, _versions, query, rows, settings, values
+from lakeindex.workloads.mechanics import _MB, _Q6, _Q17, NOW, _changed, _recommend, _versions, per_user, query, rows, settings, values
 
 #: Reports without SQL.
 TIMED = {"k01_query_times", "k04_creation_times", "k09_gain_by_chunks", "k11_hybrid_times", "k13_upkeep_times", "x04_gain_by_format"}
@@ -163,3 +163,41 @@ def k15(spark, sf_dir):
     lab(spark, sf_dir)
     work = {"correlated": _Q17, "join": _MB, "range": _Q6}
     return rows(spark, [(name, measures.same_rows(spark.sql(q), rewrite(spark.sql(q)))) for name, q in work.items()], "query string, equal boolean")
+
+
+# --- the arms that experiments compare --------------------------------------------------------------------------
+
+
+@query("b04_hybrid_scan", NOW)
+def b04(spark, sf_dir):
+    """A stale index together with the files that it lacks."""
+    _, _, df = _changed(spark, sf_dir)
+    with settings(spark, lakeindex__hybrid__enabled="true", lakeindex__hybrid__max_append_ratio="10"):
+        return rewrite(per_user(df))
+
+
+@query("b05_fresh_index", NOW)
+def b05(spark, sf_dir):
+    """The same after its refresh, with no hybrid scan allowed."""
+    ix, _, df = _changed(spark, sf_dir)
+    ix.refresh("ev", "incremental")
+    with settings(spark, lakeindex__hybrid__enabled="false"):
+        return rewrite(per_user(df))
+
+
+@query("b09_zone_maps", _Q6)
+def b09(spark, sf_dir):
+    """Bounds of files that are arranged by the filtered column."""
+    ix, path = fresh(spark, sf_dir)
+    tables(spark, sf_dir)["lineitem"].repartitionByRange(8, "l_shipdate").write.parquet(path)
+    df = spark.read.parquet(path)
+    ix.create(df, IndexConfig("mm", ("l_shipdate",), (), kind="minmax"))
+    some = df.where("l_shipdate >= DATE '1996-01-01' AND l_shipdate < DATE '1997-01-01' AND l_quantity < 24")
+    return rewrite(some.agg(F.round(F.sum(F.col("l_extendedprice") * F.col("l_discount")), 4).alias("revenue")))
+
+
+@query("b10_pushed_filters", _Q6)
+def b10(spark, sf_dir):
+    """Parquet's own pruning on rows in no order: no index."""
+    tables(spark, sf_dir)
+    return spark.sql(_Q6)
