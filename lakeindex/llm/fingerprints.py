@@ -8,10 +8,12 @@ from pyspark.sql.window import Window
 
 #: Documents a range of ids holds about, and ranges at most.
 RANGE, RANGES = 1000, 65_536
-#: Sixty bits hold four 15-bit counters; one 64-bit hash feeds fifteen such words.
-_WORDS, _STEP = 15, 15
+#: One 64-bit hash feeds fifteen pairs of words; a pair holds four counters of 30 bits each, more than any text has pieces.
+_WORDS, _STEP, _LANE = 15, 15, 30
+#: A pair's first word adds all four counters 15 bits apart, its second one the odd two 30 bits apart.
 _SPREAD = sum(1 << _STEP * i for i in range(4))
-_RING, _HALF = (1 << 60) - 1, (1 << 32) - 1
+_ODD = 1 | 1 << _LANE
+_RING, _HALF, _COUNT = (1 << 60) - 1, (1 << 32) - 1, (1 << _LANE) - 1
 #: Bits that are counted of each piece.
 LANES = 2 * 4 * _WORDS
 
@@ -27,12 +29,14 @@ def pieces(text: Column) -> Column:
 
 
 def vector(text: Column) -> Column:
-    """The fingerprint as 35 longs: the piece count, four sums modulo 2^32 and thirty modulo 2^60.
+    """The fingerprint as 65 longs: the piece count, four sums modulo 2^32 and sixty modulo 2^60.
 
     A piece is hashed to a wide vector and vectors are added, so the order of pieces does not matter, and pieces can be
-    put in or taken out by adding or subtracting (``combine``). The thirty packed words count, for each of 120 hash
-    bits, the pieces that have it; differences between counters measure how alike two multisets are. A counter runs
-    over into the next one beyond 32,767 pieces, which keeps the sum a homomorphism but blurs likeness.
+    put in or taken out by adding or subtracting (``combine``). The sixty packed words count, for each of 120 hash
+    bits, the pieces that have it; differences between counters measure how alike two multisets are. Counters of the
+    first thirty words run over into their neighbours beyond 32,767 pieces; with the odd counters, which the last
+    thirty hold apart, every counter is known modulo 2^30 (``counts``). A text of Spark's has fewer pieces than that,
+    as each but the last takes two bytes at least.
     """
     both = F.transform(pieces(text), lambda p: F.struct(F.xxhash64(p).alias("x"), F.xxhash64(p, F.lit(7)).alias("y")))
 
@@ -41,22 +45,22 @@ def vector(text: Column) -> Column:
     def part(hashes: Column, side: str, shift: int) -> Column:
         return F.aggregate(hashes, zero, lambda a, p: (a + F.shiftrightunsigned(p[side], shift).bitwiseAND(F.lit(_HALF))).bitwiseAND(F.lit(_HALF)))
 
-    def counters(hashes: Column, side: str) -> Column:
+    def counters(hashes: Column, side: str, first: int, mask: int) -> Column:
         def word(j: Column) -> Column:
-            return F.aggregate(hashes, zero, lambda a, p: (a + F.call_function("shiftrightunsigned", p[side], j).bitwiseAND(F.lit(_SPREAD))).bitwiseAND(F.lit(_RING)))
+            return F.aggregate(hashes, zero, lambda a, p: (a + F.call_function("shiftrightunsigned", p[side], j).bitwiseAND(F.lit(mask))).bitwiseAND(F.lit(_RING)))
 
-        return F.transform(F.sequence(F.lit(0), F.lit(_WORDS - 1)), word)
+        return F.transform(F.sequence(F.lit(first), F.lit(first + _WORDS - 1)), word)
 
     def of(hashes: Column) -> Column:
         sums = [F.size(hashes).cast("long"), *(part(hashes, side, shift) for side in ("x", "y") for shift in (0, 32))]
-        return F.concat(F.array(*sums), counters(hashes, "x"), counters(hashes, "y"))
+        return F.concat(F.array(*sums), *(counters(hashes, side, first, mask) for first, mask in ((0, _SPREAD), (_STEP, _ODD)) for side in ("x", "y")))
 
     return F.element_at(F.transform(F.array(both), of), 1)
 
 
 def combine(a: Column, b: Column, sign: int = 1) -> Column:
     """The fingerprint vector of a multiset with the pieces of another put in (or, with -1, taken out)."""
-    masks = F.array(F.lit(_RING), *[F.lit(_HALF)] * 4, *[F.lit(_RING)] * (2 * _WORDS))
+    masks = F.array(F.lit(_RING), *[F.lit(_HALF)] * 4, *[F.lit(_RING)] * (4 * _WORDS))
     return F.zip_with(F.zip_with(a, b, lambda x, y: x + sign * y), masks, lambda s, m: s.bitwiseAND(m))
 
 
@@ -65,21 +69,30 @@ def text_of(v: Column) -> Column:
     return F.array_join(F.transform(v, lambda x: F.lpad(F.lower(F.hex(x)), 15, "0")), "")
 
 
+def counts(v: Column) -> Column:
+    """The 120 counters of a fingerprint vector, four for each of its thirty pairs of words."""
+
+    def four(both: Column, odd: Column) -> Column:
+        even = (both - F.shiftleft(odd, _STEP)).bitwiseAND(F.lit(_RING))
+        return F.array(*(F.shiftright(w, shift).bitwiseAND(F.lit(_COUNT)) for shift in (0, _LANE) for w in (even, odd)))
+
+    return F.flatten(F.zip_with(F.slice(v, 6, 2 * _WORDS), F.slice(v, 6 + 2 * _WORDS, 2 * _WORDS), four))
+
+
 def likeness(a: Column, b: Column) -> Column:
     """0 to 1: twice the estimated common mass of two multisets over the sum of their own; 1 for equal fingerprints."""
 
     def dot(p: Column, n: Column, q: Column, m: Column) -> Column:
-        lane = lambda x, k, n: 2 * F.shiftright(x, _STEP * k).bitwiseAND(F.lit((1 << _STEP) - 1)).cast("double") - n
-        words = F.zip_with(F.slice(p, 6, 2 * _WORDS), F.slice(q, 6, 2 * _WORDS), lambda x, y: sum((lane(x, k, n) * lane(y, k, m) for k in range(1, 4)), lane(x, 0, n) * lane(y, 0, m)))
-        return F.aggregate(words, F.lit(0.0), lambda s, x: s + x)
+        return F.aggregate(F.zip_with(p, q, lambda x, y: (2 * x.cast("double") - n) * (2 * y.cast("double") - m)), F.lit(0.0), lambda s, x: s + x)
 
     def ratio(s: Column) -> Column:
         own = s["aa"] + s["bb"]
         return F.when(own > 0, F.greatest(F.lit(0.0), F.least(F.lit(1.0), 2 * s["ab"] / own))).otherwise(0.0)
 
     n, m = F.get(a, 0).cast("double"), F.get(b, 0).cast("double")
-    parts = F.struct(dot(a, n, b, m).alias("ab"), dot(a, n, a, n).alias("aa"), dot(b, m, b, m).alias("bb"))
-    return F.when(a == b, 1.0).otherwise(F.element_at(F.transform(F.array(parts), ratio), 1))
+    c = F.struct(counts(a).alias("a"), counts(b).alias("b"))
+    parts = F.transform(F.array(c), lambda c: F.struct(dot(c["a"], n, c["b"], m).alias("ab"), dot(c["a"], n, c["a"], n).alias("aa"), dot(c["b"], m, c["b"], m).alias("bb")))
+    return F.when(a == b, 1.0).otherwise(F.element_at(F.transform(parts, ratio), 1))
 
 
 def with_next(docs: DataFrame) -> DataFrame:

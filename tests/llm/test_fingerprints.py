@@ -64,6 +64,26 @@ def test_likeness_bounds(spark):
     assert r[0] == 1.0 and r[1] == 0.0 and r[2] == 1.0 and r[3] < 0.5
 
 
+def test_likeness_of_very_long_texts(spark):
+    distinct = [f"piece {i}." for i in range(140_000)]
+    texts = {
+        "all": " ".join(distinct[:70_000]),
+        "half": " ".join(distinct[:35_000]),
+        "other": " ".join(distinct[70_000:]),
+        "equal": "Wher. " * 40_000,
+        "edited": "Wher. " * 20_000 + " ".join(distinct[:20_000]),
+    }
+    rows = spark.createDataFrame([tuple(texts.values())], ", ".join(f"`{k}` string" for k in texts))
+    v = rows.select(*(fp.vector(F.col(f"`{k}`")).alias(k) for k in texts))
+    pairs = {("all", "half"): 2 / 3, ("all", "other"): 0.0, ("equal", "edited"): 0.8}
+    got = v.select(*(fp.likeness(F.col(f"`{a}`"), F.col(f"`{b}`")) for a, b in pairs)).first()
+    assert list(got) == pytest.approx(list(pairs.values()), abs=0.2)  # 120 counters: a standard error of about 0.09
+    r = v.select(fp.counts(F.col("`equal`")), fp.combine(F.col("`all`"), F.col("`half`"), -1), fp.combine(F.col("`all`"), F.col("`other`"))).first()
+    assert set(r[0]) == {0, 40_000}
+    rest, whole = spark.createDataFrame([(" ".join(distinct[35_000:70_000]), " ".join(distinct))], "a string, b string").select(fp.vector(F.col("a")), fp.vector(F.col("b"))).first()
+    assert r[1] == rest and r[2] == whole
+
+
 def test_odd_rows(odd, nothing):
     assert fp.fingerprint_documents(odd).count() == odd.count()
     assert fp.fingerprint_documents(nothing).count() == 0
