@@ -1,10 +1,13 @@
+import hashlib
 import re
 from collections import Counter, defaultdict
+from fractions import Fraction
 
 import duckdb
 import pytest
 from pyspark.sql import functions as F
 
+from lakeindex.llm import mixing
 from lakeindex.llm.line_dedup import dedup_lines
 from lakeindex.llm.mixing import mix, mixed_documents, mixed_order, targets
 from lakeindex.llm.queries import QUERIES, SQL
@@ -52,6 +55,52 @@ def test_order_is_fair(documents):
     assert total == Counter({r["doc_id"]: r["taken"] for r in taken.collect() if r["taken"]})
 
 
+def brute_queue(rows, share, repeats=2, weights=(5, 2, 1)):
+    """Copies taken of each row (id, text, source): the queue of whole copies, walked one by one."""
+    words = [len(re.findall(r"[^\x20\x09-\x0D]+", t or "")) for _, t, _ in rows]
+    names = sorted({s for *_, s in rows}, key=lambda s: (s is None, s or ""))
+    queue = []
+    for k, name in enumerate(names):
+        mine = sorted((i for i, r in enumerate(rows) if r[2] == name and words[i]), key=lambda i: (hashlib.md5(("mix" + ("" if rows[i][0] is None else str(rows[i][0]))).encode()).hexdigest(), words[i]))
+        done = 0
+        for i in mine * repeats:
+            first, done = done == 0, done + words[i]
+            queue.append((not first, Fraction(done, weights[k % len(weights)]), k, i))
+    budget, served, out = Fraction(share) * sum(words), 0, Counter()
+    for late, _, _, i in sorted(queue):
+        if late and served + Fraction(words[i], 2) > budget:
+            break
+        served += words[i]
+        out[rows[i]] += 1
+    return out
+
+
+@pytest.mark.parametrize("share", [0.05, 1.0, 1.5, 2.0])
+def test_whole_documents_equal_brute_queue(documents, share):
+    rows = [tuple(r) for r in documents.select("doc_id", "text", "source").collect()]
+    got = Counter(tuple(r) for r in mixed_documents(documents, share).select("doc_id", "text", "source").collect())
+    assert got == brute_queue(rows, share)
+
+
+def test_no_source_is_emptied_and_repeated_rows_count_once_each(spark):
+    rows = [(i, f"w{i} " * 10, "a") for i in range(50)] + [(100, "giant " * 900, "b"), (101, None, "c"), (102, "one", "c")] + [(None, f"no id {i}", "d") for i in range(5)] + [(7, "again and again", "e")] * 3
+    df = spark.createDataFrame(rows, "doc_id long, text string, source string").repartition(3)
+    got = Counter(tuple(r) for r in mixed_documents(df, 0.3).collect())
+    assert got == brute_queue(rows, 0.3)
+    assert {r[2] for r in got} == set("abcde")
+
+
+@pytest.mark.parametrize(("weights", "share", "repeats", "ranges"), [((5, 2, 1), 1.5, 2, 4096), ((5, 2, 1), 0.01, 2, 3), ((3, 7), 1.0, 3, 50), ((4,), 1.9, 2, 1), ((1, 9), 2.0, 2, 4096), ((1, 9), 3.0, 2, 7)])
+def test_queue_ends_where_the_closed_form_does(documents, monkeypatch, weights, share, repeats, ranges):
+    monkeypatch.setattr(mixing, "RANGES", ranges)
+    monkeypatch.setattr(mixing, "targets", None)
+    rows = mix(documents, weights, share, repeats).join(documents.select("doc_id", "source"), "doc_id").collect()
+    sizes = {r["source"]: r["source_size"] for r in rows}
+    names = sorted(sizes)
+    want = dict(zip(names, targets([sizes[s] for s in names], [weights[i % len(weights)] for i in range(len(names))], share, repeats), strict=True))
+    assert all(r["target"] == pytest.approx(want[r["source"]], rel=1e-12) for r in rows)
+
+
 def test_mix_odd_rows(odd, nothing):
     rows = mix(odd).collect()
     assert len(rows) == odd.count() and sum(r["size"] for r in rows) == sum(len(re.findall(r"[^\x20\x09-\x0D]+", t or "")) for (t,) in odd.select("text").collect())
