@@ -10,8 +10,9 @@ from fractions import Fraction
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
-from lakeindex.llm.common import cut
+from lakeindex.llm.common import WHITE_WORD, cut
 from lakeindex.llm.langid import UNKNOWN, predict, train
 from lakeindex.llm.line_dedup import dedup_lines
 from lakeindex.llm.mixing import mixed_documents
@@ -41,9 +42,24 @@ def lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def near(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each group of near duplicates (five-word shingles, similarity 0.8)."""
-    found = near_duplicates(docs, words=5, similarity=Fraction(8, 10)).where("kept").select(F.col("doc_id").alias("_d")).distinct()
-    return docs.join(found, F.col("doc_id").eqNullSafe(F.col("_d"))).dropDuplicates(["doc_id"]).select(*docs.columns)
+    """One row of each group of near duplicates (five-word shingles, similarity 0.8): the smallest id's, then by text hash.
+
+    Rows are told apart by id and text (64 bits of hash), so rows of one id whose texts are no near duplicates all stay.
+    A row without an id stays, and so does one whose text has no words. Of rows with equal id and text the first
+    by the other columns stays.
+    """
+    key = F.when(F.col("doc_id").isNotNull(), F.xxhash64(F.col("doc_id"), F.col("text")))
+    named = docs.withColumn("_row", key)
+    found = near_duplicates(named.select(F.col("_row").alias("doc_id"), "text"), words=5, similarity=Fraction(8, 10)).where("component_id is not null and n_shingles > 0")
+    names = named.where("_row is not null").select(F.col("_row").alias("r"), "doc_id").distinct()
+    members = found.select(F.col("doc_id").alias("m"), "component_id").distinct().join(names, F.col("m") == F.col("r"))
+    least = members.groupBy("component_id").agg(F.min(F.struct("doc_id", "r")).alias("x"))
+    chosen = cut(least.select(F.col("x.r").alias("_chosen"), F.col("x.doc_id").alias("_d")))
+    others = [F.col(f"`{c}`") for c in docs.columns if c not in ("doc_id", "text")]
+    nth = F.row_number().over(Window.partitionBy("_row", "doc_id", "text").orderBy(F.to_json(F.struct(F.lit(0), *others))))
+    has_words = F.col("_row").isNotNull() & F.coalesce(F.regexp_like("text", F.lit(WHITE_WORD)), F.lit(False))
+    first = named.where(has_words).join(chosen, (F.col("_row") == F.col("_chosen")) & (F.col("doc_id") == F.col("_d"))).withColumn("_nth", nth).where("_nth = 1")
+    return first.select(*docs.columns).unionByName(named.where(~has_words).select(*docs.columns))
 
 
 def mixture(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
