@@ -13,8 +13,10 @@ from pyspark.sql import functions as F
 
 from lakeindex.llm.shingles import _FOLD, buffers, slices
 
-#: Longest context in bytes; texts a language is learned from, and the longest of them in characters.
+#: Longest context in bytes; texts a language is learned from, and the longest of them in characters where it has shorter ones.
 ORDER, SAMPLE, LONGEST = 3, 400, 16_384
+#: Characters of longer texts that a language without enough shorter ones is learned from.
+LONG_SAMPLE = 1 << 20
 UNKNOWN = "und"
 
 
@@ -133,19 +135,36 @@ def fold(doc_id: Column) -> Column:
 def train(docs: DataFrame, sample: int = SAMPLE) -> Model | None:
     """A model of the languages in ``lang``, from at most ``sample`` texts each of those not held out.
 
-    Texts over ``LONGEST`` characters are not learned from, and no text is shortened. The sample is the same in every
-    run. None without any labelled text. One row a language, and the sample, come to the driver.
+    Texts over ``LONGEST`` characters are learned from only where a language's shorter ones have fewer characters than
+    that together: then up to ``LONG_SAMPLE`` characters of longer ones, one text at least. No text is shortened but one
+    that is longer than ``LONG_SAMPLE`` by itself. The sample is the same in every run. None without any labelled text.
+    One row a language, and the sample, come to the driver.
     """
-    usable = docs.where(F.col("lang").isNotNull() & F.col("text").isNotNull() & (F.length("text").between(1, LONGEST)) & (fold(F.col("doc_id")) != 0)).select(F.col("lang").cast("string").alias("lang"), "text", F.pmod(F.xxhash64(F.col("doc_id").cast("string"), F.lit(3)), F.lit(1 << 30)).alias("h"))
-    counts = {r["lang"]: r["count"] for r in usable.groupBy("lang").count().collect()}
-    if not counts:
+    usable = docs.where(F.col("lang").isNotNull() & (F.length("text") > 0) & (fold(F.col("doc_id")) != 0)).select(F.col("lang").cast("string").alias("lang"), "text", F.pmod(F.xxhash64(F.col("doc_id").cast("string"), F.lit(3)), F.lit(1 << 30)).alias("h"), F.length("text").alias("size"))
+    short = F.col("size") <= LONGEST
+    more = F.when(~short, F.least("size", F.lit(LONG_SAMPLE)))
+    facts = usable.groupBy("lang").agg(F.count_if(short).alias("n"), F.sum(F.when(short, F.col("size"))).alias("own"), F.sum(more).alias("more"), F.min(F.when(~short, F.col("h"))).alias("first")).collect()
+    if not facts:
         return None
-    edges = docs.sparkSession.createDataFrame([(x, min(1 << 30, int(1.3 * sample / n * (1 << 30)) + 1)) for x, n in counts.items()], "l string, edge long")
-    picked = usable.join(F.broadcast(edges), (F.col("lang") == F.col("l")) & (F.col("h") < F.col("edge"))).select("lang", "h", "text").collect()
-    texts: dict[str, list[str]] = {x: [] for x in counts}
-    for r in sorted(picked, key=lambda r: (r["lang"], r["h"], r["text"])):
-        if len(texts[r["lang"]]) < sample:
-            texts[r["lang"]].append(r["text"])
+
+    def edge(wanted: int, there: int) -> int:
+        return min(1 << 30, int(1.3 * wanted / there * (1 << 30)) + 1) if there else 0
+
+    def far(own: int | None, more: int | None, first: int | None) -> int:
+        return 0 if first is None or (own or 0) >= LONGEST else max(first + 1, edge(LONG_SAMPLE, more or 0))
+
+    edges = docs.sparkSession.createDataFrame([(r["lang"], edge(sample, r["n"]), far(r["own"], r["more"], r["first"])) for r in facts], "l string, edge long, far long")
+    chosen = usable.join(F.broadcast(edges), (F.col("lang") == F.col("l")) & (F.col("h") < F.when(short, F.col("edge")).otherwise(F.col("far"))))
+    picked = chosen.select("lang", "h", F.substring("text", 1, LONG_SAMPLE).alias("text"), (~short).alias("long")).collect()
+    texts: dict[str, list[str]] = {r["lang"]: [] for r in facts}
+    taken = dict.fromkeys(texts, 0)
+    for r in sorted(picked, key=lambda r: (r["lang"], r["long"], r["h"], r["text"])):
+        x = r["lang"]
+        if r["long"] and taken[x] and taken[x] + len(r["text"]) > LONG_SAMPLE:
+            continue
+        if len(texts[x]) < sample:
+            texts[x].append(r["text"])
+            taken[x] += len(r["text"]) if r["long"] else 0
     return learn(texts)
 
 

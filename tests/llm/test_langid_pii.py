@@ -40,6 +40,17 @@ def slow_bits(train, text, order=3):
     return total
 
 
+def test_language_of_long_texts_alone_is_learned(spark):
+    north, south = ("".join(f"{a}{i % 7}{b} " for i in range(5000)) for a, b in (("kjø", "ngen"), ("lla", "mos")))
+    rows = [(i, north[i:], "north") for i in range(20)] + [(100 + i, south[i : i + 200], "south") for i in range(20)] + [(200, "a", "tiny")] + [(201 + i, "zu " * 400_000, "tiny") for i in range(9)]
+    df = spark.createDataFrame(rows, "doc_id long, text string, lang string")
+    assert all(len(t) > langid.LONGEST for _, t, x in rows if x == "north")
+    model = langid.train(df)
+    assert model.languages == ["north", "south", "tiny"]
+    got = {r["doc_id"]: r["lang_pred"] for r in langid.predict(df, model).collect()}
+    assert got == {d: x for d, t, x in rows if t != "a"} | {200: got[200]}
+
+
 def test_code_lengths_equal_the_definition():
     texts = {"a": ["abracadabra", "Barbara"], "b": ["mississippi", "sip sip"]}
     model = langid.learn(texts)
