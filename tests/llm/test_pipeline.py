@@ -3,7 +3,11 @@
 from collections import Counter
 
 import corpus_pipeline
+import numpy as np
 import pytest
+from lakeindex.llm import langid
+from lakeindex.llm.line_dedup import SITES
+from test_mixing_lines import brute_lines, brute_queue
 from test_near_dedup import brute
 
 STAGES = dict(corpus_pipeline.STAGES)
@@ -43,3 +47,34 @@ def test_near_dedup_equals_brute_force(spark, request, table):
     out = STAGES["near_dedup"](spark, df, "")
     assert out.columns == df.columns
     assert taken(out, "doc_id", "text") == brute_near([tuple(r) for r in df.select("doc_id", "text").collect()])
+
+
+@pytest.mark.parametrize("table", ["documents", "odd", "nothing"])
+def test_language_lines_and_mixing_equal_brute_force(spark, request, table):
+    df = request.getfixturevalue(table)
+    rows = [tuple(r) for r in df.select("doc_id", "text", "source").collect()]
+
+    model = langid.train(df)
+
+    def fits(text):
+        data = np.frombuffer((text or "").encode(), np.uint8)
+        return any(c.isalpha() for c in text or "") and model.code_lengths(data, np.array([0, len(data)])).min() / len(data) <= corpus_pipeline.STRANGE
+
+    assert taken(STAGES["language_id"](spark, df, ""), "doc_id", "text", "source") == Counter(r for r in rows if fits(r[1]))
+
+    want = Counter()
+    for (d, text, _, removed), n in brute_lines(rows, SITES).items():
+        if not removed or text.strip(" \t\r\n"):
+            want[d, text] += n
+    assert taken(STAGES["line_dedup"](spark, df, ""), "doc_id", "text") == want
+
+    assert taken(STAGES["mixing"](spark, df, ""), "doc_id", "text", "source") == brute_queue(rows, corpus_pipeline.SHARE, corpus_pipeline.REPEATS)
+
+
+@pytest.mark.parametrize("table", ["odd", "nothing"])
+def test_run_is_its_stages_in_turn(spark, request, tmp_path, table):
+    docs = request.getfixturevalue(table)
+    docs.write.parquet(f"{tmp_path}/documents.parquet")
+    for _, stage in corpus_pipeline.STAGES:
+        docs = stage(spark, docs, "")
+    assert taken(corpus_pipeline.run(spark, str(tmp_path)), *docs.columns) == taken(docs, *docs.columns)
