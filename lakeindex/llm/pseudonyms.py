@@ -7,6 +7,7 @@ import hashlib
 import re
 from collections import Counter
 from collections.abc import Callable, Iterator
+from functools import cache
 
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -17,19 +18,43 @@ _FIRST = dt.date(1900, 1, 1).toordinal()
 _DAYS = dt.date(2099, 12, 31).toordinal() - _FIRST + 1
 _DIGITS, _LOWER, _UPPER = "0123456789", "abcdefghijklmnopqrstuvwxyz", "ABCDEFGHIJKLMNOPQRSTUVWXYZ"
 
-#: What may be personal: tried in this order at each place. Validity is checked afterwards.
+#: What may be personal: tried in this order at each place. Validity is checked afterwards. Every repeat is bounded, so
+#: that a place costs the same in a text without spaces as in any other.
 PATTERN = re.compile(
-    r"(?P<email>(?<![A-Za-z0-9._%+-])[^\W_][\w.%+-]*@[A-Za-z0-9-]+(?:\.[A-Za-z0-9-]+)*\.[A-Za-z]{2,}(?![A-Za-z0-9]))"
+    r"(?P<email>(?:(?<![A-Za-z0-9._%+-])[A-Za-z0-9][A-Za-z0-9._%+-]{0,63}|(?<![\w.%+-])[^\W_][\w.%+-]{0,63})@(?:[A-Za-z0-9-]{1,63}\.){1,8}[A-Za-z]{2,24}(?![A-Za-z0-9]))"
     r"|(?P<ip>(?<![\d.])\d{1,3}(?:\.\d{1,3}){3}(?!\.?\d))"
     r"|(?P<iban>(?<![A-Za-z0-9])[A-Z]{2}\d{2}(?: ?[A-Z0-9]{4}){2,7}(?: ?[A-Z0-9]{1,3})?(?![A-Za-z0-9]))"
     r"|(?P<iso>(?<![\d-])\d{4}-\d{2}-\d{2}(?![\d-]))"
     r"|(?P<day>(?<![\d/.])\d{1,2}(?P<sep>[/.])\d{1,2}(?P=sep)\d{4}(?![\d/]))"
     r"|(?P<card>(?<![\d-])\d(?:[ -]?\d){12,18}(?![\d-]))"
     r"|(?P<ssn>(?<![\d-])\d{3}-\d{2}-\d{4}(?![\d-]))"
-    r"|(?P<phone>(?<![\d+-])(?:\+\d{1,3}[ .-]?)?(?:\(\d{2,4}\)[ .-]?|\d{2,4}[ .-])?\d{3}[ .-]\d{4}(?![\d-]))"
+    r"|(?P<phone>(?<![\w+.-])\+[1-9]\d{0,2}(?:[ .-]?\(\d{1,4}\)[ .-]?|[ .-])\d{2,4}(?P<gap>[ .-])\d{2,4}(?:(?P=gap)\d{2,4}){0,2}(?![\d-]|\.\d)"
+    r"|(?<![\w+.-])\+[1-9]\d{7,14}(?!\d)"
+    r"|(?<![\w+.-])\([2-9]\d{2}\)[ -]?[2-9]\d{2}[ .-]\d{4}(?![\d-]|\.\d)"
+    r"|(?<![\w+.-])[2-9]\d{2}(?P<dash>[.-])[2-9]\d{2}(?P=dash)\d{4}(?![\d-]|\.\d))"
 )
+#: What stands before four dotted numbers that are a version and no address.
+_VERSION = re.compile(r"(?:^|[^A-Za-z])(?:v|ver|version|release|rel|build|firmware|section|chapter)[.:]?\s*$", re.I)
+_NAMES = {"iso": "date", "day": "date"}
 _MAYBE = re.compile(r"[0-9@]")
 KINDS = ("email", "ip", "iban", "date", "card", "ssn", "phone")
+_KINDS = ("email", "ip", "iban", "iso", "day", "card", "ssn", "phone")
+
+
+def _group(x: dt.date) -> int:
+    return 2 * (0 if x.day < 10 else 1 if x.day <= 12 else 2) + (x.month >= 10)
+
+
+@cache
+def _calendar() -> tuple[dict[int, int], list[list[int]]]:
+    """All dates by the lengths of their parts, and each one's place in its list."""
+    days: list[list[int]] = [[] for _ in range(6)]
+    at = {}
+    for n in range(_FIRST, _FIRST + _DAYS):
+        one = days[_group(dt.date.fromordinal(n))]
+        at[n] = len(one)
+        one.append(n)
+    return at, days
 
 
 def luhn(digits: str) -> int:
@@ -111,37 +136,38 @@ class Pseudonyms:
         body = "".join(next(new) if c.isdigit() else c for c in body)
         return _refill(s, flat[:2] + f"{98 - _mod97(body + flat[:2] + '00'):02d}" + body)
 
+    def _date(self, x: dt.date) -> dt.date:
+        """The pseudonym of a date, the same however it is spelled.
+
+        Dates are permuted among those whose day and month have as many digits as its own, and whose day is beyond 12
+        if its own is: so every spelling keeps its length and its reading.
+        """
+        group = _group(x)
+        at, days = _calendar()
+        return dt.date.fromordinal(days[group][self.permute(at[x.toordinal()], len(days[group]), f"date{group}")])
+
     def iso(self, s: str) -> str | None:
         try:
-            x = dt.date.fromisoformat(s).toordinal() - _FIRST
+            x = dt.date.fromisoformat(s)
         except ValueError:
             return None
-        return dt.date.fromordinal(self.permute(x, _DAYS, "date") + _FIRST).isoformat() if 0 <= x < _DAYS else None
+        return self._date(x).isoformat() if 0 <= x.toordinal() - _FIRST < _DAYS else None
 
     def day(self, s: str) -> str | None:
         sep = "/" if "/" in s else "."
         a, b, year = s.split(sep)
-        for day, month, tweak in ((a, b, "date"), (b, a, "date-month-first")):
+        for day, month, day_first in ((a, b, True), (b, a, False)):
             try:
-                x = dt.date(int(year), int(month), int(day)).toordinal() - _FIRST
+                x = dt.date(int(year), int(month), int(day))
             except ValueError:
                 continue
-            if not 0 <= x < _DAYS:
+            if not 0 <= x.toordinal() - _FIRST < _DAYS:
                 return None
-            wide = len(a) == 2 and len(b) == 2
-            shown = lambda x: dt.date.fromordinal(x + _FIRST)
-            first = tweak == "date"
-            fits = lambda x: (first or shown(x).day > 12) and (wide or self._narrow(shown(x), len(a), len(b), first))
-            new = shown(self._walk(x, _DAYS, tweak, fits))
-            parts = (new.day, new.month) if first else (new.month, new.day)
+            new = self._date(x)
+            parts = (new.day, new.month) if day_first else (new.month, new.day)
             return sep.join([*(f"{p:0{len(o)}d}" for p, o in zip(parts, (a, b), strict=True)), f"{new.year:04d}"])
         return None
 
-    @staticmethod
-    def _narrow(d: dt.date, one: int, two: int, day_first: bool) -> bool:
-        a, b = (d.day, d.month) if day_first else (d.month, d.day)
-        return len(f"{a:0{one}d}") == one and len(f"{b:0{two}d}") == two
-
     def card(self, s: str) -> str | None:
         flat = re.sub("[ -]", "", s)
         if luhn(flat[:-1]) != int(flat[-1]) or len(set(flat)) == 1:
@@ -155,10 +181,15 @@ class Pseudonyms:
         return _refill(s, str(self._walk(int(flat), 10**9, "ssn", lambda x: good(str(x).zfill(9)))).zfill(9)) if good(flat) else None
 
     def phone(self, s: str) -> str | None:
+        """International numbers of 8 to 15 digits behind their country code, or national ones of the North American plan."""
         lead = re.match(r"\+\d{1,3}", s)
-        at = lead.end() if lead else 0
-        flat = re.sub(r"\D", "", s[at:])
-        return s[:at] + _refill(s[at:], self._digits(flat, "phone" + s[:at]))
+        if lead:
+            flat = re.sub(r"\D", "", s)
+            rest = re.sub(r"\D", "", s[lead.end() :])
+            return s[: lead.end()] + _refill(s[lead.end() :], self._digits(rest, "phone" + lead[0])) if 8 <= len(flat) <= 15 else None
+        good = lambda x: x[0] in "23456789" and x[3] in "23456789"
+        x = self._walk(int(re.sub(r"\D", "", s)), 10**10, "phone", lambda x: good(str(x).zfill(10)))
+        return _refill(s, str(x).zfill(10))
 
     def of(self, kind: str, value: str) -> str | None:
         """The pseudonym, or None where the value is not valid in its format."""
@@ -175,11 +206,13 @@ class Pseudonyms:
             return text, found
 
         def swap(m: re.Match) -> str:
-            kind = m.lastgroup if m.lastgroup != "sep" else "day"
-            new = self.of(kind, m[0])  # type: ignore[arg-type]
+            kind = next(k for k in _KINDS if m[k] is not None)
+            if kind == "ip" and _VERSION.search(text[max(0, m.start() - 12) : m.start()]):
+                return m[0]
+            new = self.of(kind, m[0])
             if new is None:
                 return m[0]
-            found["date" if kind in ("iso", "day") else kind] += 1
+            found[_NAMES.get(kind, kind)] += 1
             return new
 
         return PATTERN.sub(swap, text), found
@@ -208,8 +241,10 @@ def pseudonymize(docs: DataFrame, key: bytes, inverse: bool = False) -> DataFram
     """``doc_id, text, n_found, kinds`` of each document (``doc_id``, ``text``; other columns are ignored).
 
     Replaced within their formats: e-mail addresses (the local part, letter for letter and digit for digit), IPv4
-    addresses, IBANs and card numbers (with new check digits), ISO and numeric dates from 1900 to 2099, social security
-    and telephone numbers. Values that fail their check are left alone, and so is everything else. Each format is
+    addresses, IBANs and card numbers (with new check digits), ISO and numeric dates from 1900 to 2099 (day first where
+    both readings hold; a date has one pseudonym in all spellings), social security numbers, and telephone numbers that
+    have a country code and 8 to 15 digits or are whole numbers of the North American plan. Values that fail their check are
+    left alone, and so is everything else: decimal numbers, counts, versions, local numbers of seven digits. Each format is
     permuted under ``key``, so equal values get equal pseudonyms in every document and different ones different
     pseudonyms; ``inverse`` brings the values back. A null text stays null. Rows are rewritten where they are: nothing
     is shuffled, and whole texts are searched.

@@ -94,7 +94,7 @@ VALID = [
     "mail to ann.34@mail7.example.com now",
     "at 42.144.35.254.",
     "card 4539 1488 0343 6467, 4539-1488-0343-6467 and 4539148803436467",
-    "call +1 (017) 555-7713 or 555-2485 or 212-555-0199",
+    "call +1 (017) 555-7713 or +49 30 9018 2033 or 212-555-0199, (212) 555-0199, +493090182033",
     "on 2024-02-29, 31/12/1999, 12/31/1999 and 1.2.2003",
     "ssn 123-45-6789",
     "iban GB82 WEST 1234 5698 7654 32 and DE89370400440532013000",
@@ -108,15 +108,60 @@ def test_formats_are_kept_and_undone():
         assert sum(found.values()) >= 1 and new != t
         assert back.rewrite(new)[0] == t
         assert there.rewrite(t)[0] == new and Pseudonyms(b"other").rewrite(t)[0] != new
-        if "ip" not in found and "1.2.2003" not in t:
+        if "ip" not in found:
             assert [c if not c.isalnum() else "x" for c in new] == [c if not c.isalnum() else "x" for c in t]
     new = there.rewrite(VALID[2])[0].replace(" ", "").replace("-", "")
     digits = [w for w in new.replace("card", "").replace("and", ",").split(",") if w]
     assert len(set(digits)) == 1 and luhn(digits[0][:-1]) == int(digits[0][-1])
 
 
+#: Numbers of everyday texts, none of them anyone's.
+ORDINARY = [
+    "the mean was 314.1592 metres", "300 1500 people came", "in 120 1990 or so", "release 10.2.0.1 of it", "version 1.2.3.4", "v10.0.0.1", "firmware: 7.1.2.33",
+    "pages 100-1200", "3.141.592.6535", "112-555-0199", "212-155-0199", "0.5 1234", "1 000 000", "2,500 4000", "IDs 555 2485", "+1 2", "x+1-2-3", "area 51",
+]
+#: Whole texts and what is personal in them, by hand.
+FOUND = [
+    ("ann@example.org and bob.b@mail.example.org", {"email": 2}),
+    ("联系foo@bar.com或者", {"email": 1}),
+    ("café@example.com, a_b@x.io", {"email": 2}),
+    ("born 2/1/2020, i.e. 2020-01-02", {"date": 2}),
+    ("+1 (017) 555-7713 123.45.6.78", {"phone": 1, "ip": 1}),
+    ("(212) 555-0199; 212.555.0199; +44 20 7946 0958", {"phone": 3}),
+    ("host 10.2.0.1, release 10.2.0.1", {"ip": 1}),
+    ("the mean was 314.1592; card 4539148803436467", {"card": 1}),
+]
+
+
+def test_found_as_a_reader_would():
+    for t, want in FOUND:
+        new, found = Pseudonyms(b"k").rewrite(t)
+        assert dict(found) == want, t
+        assert Pseudonyms(b"k", inverse=True).rewrite(new)[0] == t
+
+
+def test_dates_are_linked_across_spellings():
+    names = Pseudonyms(b"k")
+    for y, m, d in ((2020, 1, 2), (1999, 12, 31), (2003, 2, 1), (2024, 11, 10), (2024, 2, 29), (1900, 1, 1), (2099, 12, 31)):
+        new = names.iso(f"{y}-{m:02d}-{d:02d}")
+        for spelled in (f"{d}/{m}/{y}", f"{d:02d}/{m:02d}/{y}", f"{d}.{m}.{y}", *([f"{m}/{d}/{y}", f"{m:02d}/{d:02d}/{y}"] if d > 12 else [])):
+            a, b, year = names.day(spelled).replace(".", "/").split("/")
+            got = (a, b) if spelled.replace(".", "/").split("/")[0] in (str(d), f"{d:02d}") else (b, a)
+            assert new == f"{year}-{int(got[1]):02d}-{int(got[0]):02d}"
+            assert len(names.day(spelled)) == len(spelled) and Pseudonyms(b"k", inverse=True).day(names.day(spelled)) == spelled
+
+
+@pytest.mark.parametrize("piece", ["中", "é", "a", "a.", "1", "1 ", "+1", "a@", "a@b.", "1.", "(2", "DE12", "9-"])
+def test_texts_without_spaces_take_linear_time(piece):
+    import time
+
+    start = time.perf_counter()
+    Pseudonyms(b"k").rewrite(piece * (1_000_000 // len(piece)) + " x@y.zz")
+    assert time.perf_counter() - start < 15
+
+
 def test_invalid_values_stay():
-    for t in ("999.1.1.1", "4539148803436468", "2023-02-30", "45/45/2020", "000-12-3456", "GB00 WEST 1234 5698 7654 32", "plain words", "a@b", "12:30", "v1.2.3"):
+    for t in ("999.1.1.1", "4539148803436468", "2023-02-30", "45/45/2020", "000-12-3456", "GB00 WEST 1234 5698 7654 32", "plain words", "a@b", "12:30", "v1.2.3", "555-2485", *ORDINARY):
         assert Pseudonyms(b"k").rewrite(t) == (t, Counter())
 
 
