@@ -17,6 +17,8 @@ from lakeindex.llm.shingles import _FOLD, buffers, slices
 ORDER, SAMPLE, LONGEST = 3, 400, 16_384
 #: Characters of longer texts that a language without enough shorter ones is learned from.
 LONG_SAMPLE = 1 << 20
+#: Languages learned, those with the most labelled texts; characters learned from in all; code lengths kept in all.
+LANGUAGES, CHARACTERS, CELLS = 64, 1 << 25, 1 << 25
 UNKNOWN = "und"
 
 
@@ -53,12 +55,13 @@ class Model:
         return out
 
 
-def learn(texts: dict[str, list[str]]) -> Model:
+def learn(texts: dict[str, list[str]], cells: int = CELLS) -> Model:
     """A context tree for each language, with escapes, frozen to code lengths.
 
     After a context seen ``t`` times with ``d`` different symbols, a symbol seen ``c`` times costs -log2(c / (t + d)); any other
     one costs the escape, -log2(d / (t + d)), and what it costs in the context one byte shorter. A context that the
     language never saw costs nothing to leave. Below the empty context all 256 bytes cost eight bits. A-Z are folded.
+    At most ``cells`` code lengths are kept: where there are more, the rarest contexts of each length count as never seen.
     """
     languages = sorted(texts)
     joined = {x: [np.frombuffer(t.encode("utf-8", "surrogatepass"), np.uint8) for t in texts[x]] for x in languages}
@@ -66,41 +69,41 @@ def learn(texts: dict[str, list[str]]) -> Model:
     classes = np.ones(256, np.int32)  # 0: before the start, 1: bytes never learned
     classes[seen] = np.arange(2, len(seen) + 2)
     classes = classes[_FOLD]
-    a = len(seen) + 2
+    a, wide = len(seen) + 2, len(languages)
     streams = {x: [np.concatenate([np.zeros(ORDER, np.int64), classes[b]]) for b in v if len(b)] for x, v in joined.items()}
-    tables: dict[int, dict[int, int]] = {}
-    counts: dict[tuple[int, str], tuple[np.ndarray, np.ndarray]] = {}
+    room = max(1, cells // (ORDER * a * wide))
+    bits = np.full((1, a, wide), 8.0, np.float32)  # below the empty context
+    node = np.zeros(a**ORDER, np.int32)
+    places: list[dict[int, int]] = []
     for order in range(ORDER + 1):
-        contexts: set[int] = set()
+        counts = []
         for x in languages:
             keys = [sum(s[ORDER - j : len(s) - j] * a**j for j in range(order + 1)) for s in streams[x]]
-            found, n = np.unique(np.concatenate([np.zeros(0, np.int64), *keys]), return_counts=True)
-            counts[order, x] = found, n
-            contexts.update((found // a).tolist())
-        tables[order] = {c: i for i, c in enumerate(sorted(contexts))} if order else {0: 0}
-    base = np.full((1, a, len(languages)), 8.0)
-    shorter = {0: 0}
-    levels, first = [], 0
-    node = np.zeros(a**ORDER, np.int32)
-    for order in range(ORDER + 1):
-        table = tables[order]
-        cost = np.empty((len(table), a, len(languages)))
-        ids = np.array(sorted(table), np.int64)
-        parent = base[[shorter[int(c) % a ** (order - 1)] if order else 0 for c in ids]]
-        for k, x in enumerate(languages):
-            found, n = counts[order, x]
-            at = np.searchsorted(ids, found // a)
+            counts.append(np.unique(np.concatenate([np.zeros(0, np.int64), *keys]), return_counts=True))
+        ids, which = np.unique(np.concatenate([np.zeros(0 if order else 1, np.int64), *(found // a for found, _ in counts)]), return_inverse=True)
+        if len(ids) > room and order:
+            often = np.bincount(which, np.concatenate([n for _, n in counts]), len(ids))
+            ids = np.sort(ids[np.lexsort((ids, -often))[:room]])
+
+        def shorter(c: int, order: int = order) -> int:
+            return next((places[k][c % a**k] for k in range(order - 1, -1, -1) if c % a**k in places[k]), 0)
+
+        parent = bits[[shorter(int(c)) for c in ids]]
+        cost = parent.copy()
+        for k, (found, n) in enumerate(counts):
+            at = np.minimum(np.searchsorted(ids, found // a), len(ids) - 1)
+            kept = ids[at] == found // a
+            at, found, n = at[kept], found[kept], n[kept]
             total, kinds = np.bincount(at, n, len(ids)), np.bincount(at, minlength=len(ids))
             leave = np.where(kinds > 0, -np.log2(np.maximum(kinds, 1) / np.maximum(total + kinds, 1)), 0.0)
-            cost[:, :, k] = parent[:, :, k] + leave[:, None]
+            cost[:, :, k] += leave[:, None]
             cost[at, found % a, k] = -np.log2(n / (total + kinds)[at])
+        first = len(bits)
+        places.append({int(c): first + i for i, c in enumerate(ids)})
         for i, c in enumerate(ids):
             node[int(c) :: a**order] = first + i
-        first += len(ids)
-        levels.append(cost)
-        base, shorter = cost, table
-    bits = np.concatenate(levels).reshape(-1, len(languages)).astype(np.float32)
-    return Model(languages, classes.astype(np.uint16), node, bits)
+        bits = np.concatenate([bits, cost])
+    return Model(languages, classes.astype(np.uint16), node, bits.reshape(-1, wide))
 
 
 def _predictor(shared: object) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
@@ -132,39 +135,46 @@ def fold(doc_id: Column) -> Column:
     return F.crc32(doc_id.cast("string").cast("binary")) % 5
 
 
-def train(docs: DataFrame, sample: int = SAMPLE) -> Model | None:
-    """A model of the languages in ``lang``, from at most ``sample`` texts each of those not held out.
+def train(docs: DataFrame, sample: int = SAMPLE, languages: int = LANGUAGES) -> Model | None:
+    """A model of the ``languages`` labels in ``lang`` with the most texts, from at most ``sample`` texts each of those not held out.
 
     Texts over ``LONGEST`` characters are learned from only where a language's shorter ones have fewer characters than
     that together: then up to ``LONG_SAMPLE`` characters of longer ones, one text at least. No text is shortened but one
-    that is longer than ``LONG_SAMPLE`` by itself. The sample is the same in every run. None without any labelled text.
-    One row a language, and the sample, come to the driver.
+    that is longer than ``LONG_SAMPLE`` by itself. A language is learned from at most its share of ``CHARACTERS``, or one
+    text. The sample is the same in every run. None without any labelled text. At most ``languages`` rows, and the
+    sample, come to the driver: both are bounded, whatever the labels are.
     """
     usable = docs.where(F.col("lang").isNotNull() & (F.length("text") > 0) & (fold(F.col("doc_id")) != 0)).select(F.col("lang").cast("string").alias("lang"), "text", F.pmod(F.xxhash64(F.col("doc_id").cast("string"), F.lit(3)), F.lit(1 << 30)).alias("h"), F.length("text").alias("size"))
     short = F.col("size") <= LONGEST
     more = F.when(~short, F.least("size", F.lit(LONG_SAMPLE)))
-    facts = usable.groupBy("lang").agg(F.count_if(short).alias("n"), F.sum(F.when(short, F.col("size"))).alias("own"), F.sum(more).alias("more"), F.min(F.when(~short, F.col("h"))).alias("first")).collect()
+    facts = usable.groupBy("lang").agg(F.count("*").alias("all"), F.count_if(short).alias("n"), F.sum(F.when(short, F.col("size"))).alias("own"), F.sum(more).alias("more"), F.min(F.when(~short, F.col("h"))).alias("first"))
+    facts = facts.orderBy(F.desc("all"), "lang").limit(languages).collect()
     if not facts:
         return None
+    share = max(LONGEST, CHARACTERS // len(facts))
 
     def edge(wanted: int, there: int) -> int:
         return min(1 << 30, int(1.3 * wanted / there * (1 << 30)) + 1) if there else 0
 
+    def near(n: int, own: int | None) -> int:
+        return min(edge(sample, n), edge(2 * share, own or 0)) if n else 0
+
     def far(own: int | None, more: int | None, first: int | None) -> int:
-        return 0 if first is None or (own or 0) >= LONGEST else max(first + 1, edge(LONG_SAMPLE, more or 0))
+        return 0 if first is None or (own or 0) >= LONGEST else max(first + 1, edge(min(share, LONG_SAMPLE), more or 0))
 
-    edges = docs.sparkSession.createDataFrame([(r["lang"], edge(sample, r["n"]), far(r["own"], r["more"], r["first"])) for r in facts], "l string, edge long, far long")
+    edges = docs.sparkSession.createDataFrame([(r["lang"], near(r["n"], r["own"]), far(r["own"], r["more"], r["first"])) for r in facts], "l string, edge long, far long")
     chosen = usable.join(F.broadcast(edges), (F.col("lang") == F.col("l")) & (F.col("h") < F.when(short, F.col("edge")).otherwise(F.col("far"))))
     picked = chosen.select("lang", "h", F.substring("text", 1, LONG_SAMPLE).alias("text"), (~short).alias("long")).collect()
     texts: dict[str, list[str]] = {r["lang"]: [] for r in facts}
-    taken = dict.fromkeys(texts, 0)
+    taken, long_taken = dict.fromkeys(texts, 0), dict.fromkeys(texts, 0)
     for r in sorted(picked, key=lambda r: (r["lang"], r["long"], r["h"], r["text"])):
-        x = r["lang"]
-        if r["long"] and taken[x] and taken[x] + len(r["text"]) > LONG_SAMPLE:
+        x, n = r["lang"], len(r["text"])
+        if taken[x] and taken[x] + n > share or r["long"] and long_taken[x] and long_taken[x] + n > LONG_SAMPLE:
             continue
         if len(texts[x]) < sample:
             texts[x].append(r["text"])
-            taken[x] += len(r["text"]) if r["long"] else 0
+            taken[x] += n
+            long_taken[x] += n if r["long"] else 0
     return learn(texts)
 
 

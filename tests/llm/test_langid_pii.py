@@ -60,6 +60,29 @@ def test_code_lengths_equal_the_definition():
         assert got == pytest.approx([slow_bits(texts[x], t) for x in model.languages], abs=1e-3)
 
 
+def test_rare_contexts_go_first(documents):
+    rows = documents.where("length(text) > 0").select("text", "lang").collect()
+    texts = {}
+    for r in rows:
+        texts.setdefault(r["lang"], []).append(r["text"][:3000])
+    small, whole = langid.learn(texts, cells=200_000), langid.learn(texts)
+    assert small.bits.size <= 200_000 + 2 * small.bits.shape[1] * 300 < whole.bits.size
+    hits = 0
+    for r in rows:
+        data = np.frombuffer(r["text"].encode(), np.uint8)
+        hits += small.languages[small.code_lengths(data, np.array([0, len(data)])).argmin()] == r["lang"]
+    assert hits >= 0.9 * len(rows)
+
+
+def test_dirty_labels_are_bounded(spark, documents, monkeypatch):
+    dirty = documents.withColumn("lang", F.when(F.col("doc_id") % 10 == 7, F.concat(F.lit("x"), F.col("doc_id").cast("string"))).otherwise(F.col("lang")))
+    model = langid.train(dirty, languages=4)
+    assert model.languages == ["de", "en", "es", "fr"]
+    monkeypatch.setattr(langid, "CHARACTERS", 4 * langid.LONGEST)
+    small = langid.train(dirty, languages=4)
+    assert small.languages == model.languages and small.bits.size < model.bits.size
+
+
 def test_held_out_accuracy(documents):
     got = langid.identify(documents).join(documents.select("doc_id", "lang", "text"), "doc_id").collect()
     assert len(got) == documents.count()
