@@ -60,8 +60,8 @@ class Indexes:
     def restore(self, name: str) -> LogEntry:
         return self._do(actions.restore, name)
 
-    def vacuum(self, name: str, unreferenced_only: bool = False) -> LogEntry:
-        return self._do(actions.vacuum, name, unreferenced_only)
+    def vacuum(self, name: str, unreferenced_only: bool = False, keep_versions: bool = True) -> LogEntry:
+        return self._do(actions.vacuum, name, unreferenced_only, keep_versions)
 
     def cancel(self, name: str) -> LogEntry:
         return self._do(actions.cancel, name)
@@ -110,17 +110,25 @@ class Indexes:
         return Advisor(self.spark, workload).audit()
 
     def warm(self, name: str, columns: list[str] | None = None) -> DataFrame:
-        """Keeps (some columns of) an index in the executors' storage; unpersist the result to let it go."""
+        """Keeps (some columns of) an index in the executors' storage, until ``unwarm``."""
         df = self.read(name)
-        df = df.select(*columns) if columns else df
-        return df.persist()
+        df = (df.select(*columns) if columns else df).persist()
+        self.catalog.warm.setdefault((self.catalog.log(name).folder), []).append(df)
+        return df
+
+    def unwarm(self, name: str) -> int:
+        """Lets go of all that ``warm`` keeps of an index; returns how many tables that were."""
+        kept = self.catalog.warm.pop(self.catalog.log(name).folder, [])
+        for df in kept:
+            df.unpersist()
+        return len(kept)
 
     def forget_rows(self, name: str, column: str, value: Any, rewrite_file: Callable[[str, DataFrame], None]) -> list[str]:
         """Finds the source files with a value through a locator or lineage index, and hands each over with the rows that stay."""
         e = self.entry(name)
         with self.catalog.paused():
             rows = self.read(name).where(F.col(column) == value)
-            ids = {r[0] for r in rows.select("__origin").distinct().collect()}
+            ids = {r[0] for r in rows.select("__origin").distinct().collect()}  # at most the source's files, which the entry lists
             out = []
             for f in e.files:
                 if f.file_id in ids:

@@ -60,7 +60,7 @@ def build(spark: SparkSession, source: Source, files: tuple[FileEntry, ...], con
     df = source.with_origin(files) if keep else source.read(files)
     rows = kind.rows(df, config)
     kind.write(rows, config, path)
-    return describe_files(spark, path, generation, kind.bucketed), rows.schema.json()
+    return describe_files(spark, path, generation, kind.bucketed, config), rows.schema.json()
 
 
 def create(spark: SparkSession, log: OpLog, df: DataFrame, config: IndexConfig, watch: Callable[[str], None] = lambda step: None, source_version: int = -1) -> LogEntry:
@@ -71,9 +71,9 @@ def create(spark: SparkSession, log: OpLog, df: DataFrame, config: IndexConfig,
         config.check(df.schema)
         if config.kind == "bloom" and not config.indexed and config.options.get("columns") != "*":
             raise ConfigError('a bloom index needs columns, or "*"')
-    files = source.files()
+    files, last = source.files(), log.latest()
     draft = LogEntry(
-        0, "create", "", config, source_format=source.format, source_options=source.options, source_schema=source.schema.json(),
+        last.id if last else 0, "create", last.state if last else states.GONE, config, source_format=source.format, source_options=source.options, source_schema=source.schema.json(),
         roots=source.roots, files=files, signature=signature(files), source_version=source_version, owner=getpass.getuser(),
     )
 
@@ -81,7 +81,7 @@ def create(spark: SparkSession, log: OpLog, df: DataFrame, config: IndexConfig,
         path = _folder(log, running)
         if view:
             KINDS["view"].write(df, config, path)
-            data, schema = describe_files(spark, path, running.id, True), df.schema.json()
+            data, schema = describe_files(spark, path, running.id, True, config), df.schema.json()
         else:
             data, schema = build(spark, source, files, config, path, running.id)
         return running.but(data=data, schema=schema, stats={"rows": sum(f.rows for f in data), "bytes": sum(f.size for f in data)})
@@ -131,7 +131,7 @@ def refresh(spark: SparkSession, log: OpLog, mode: str = "full", df: DataFrame |
         if mode == "full":
             if view:
                 kind.write(df, config, path)
-                data, schema = describe_files(spark, path, running.id, True), df.schema.json()
+                data, schema = describe_files(spark, path, running.id, True, config), df.schema.json()
             else:
                 data, schema = build(spark, source, files, config, path, running.id)
         elif mode == "incremental":
@@ -146,13 +146,13 @@ def refresh(spark: SparkSession, log: OpLog, mode: str = "full", df: DataFrame |
 def _increment(spark: SparkSession, source: Source, last: LogEntry, delta: FileDelta, path: str, generation: int) -> tuple[DataFile, ...]:
     """The files after a change: those with rows of deleted source files written anew, and a generation of the new rows."""
     kind, config = KINDS[last.config.kind], last.config
-    gone = {f.file_id for f in delta.deleted}
-    hit = [f for f in last.data if gone & set(f.origins)]
-    data = [f for f in last.data if not gone & set(f.origins)]
+    gone = sorted(f.file_id for f in delta.deleted)
+    hit = [f for f in last.data if f.may_hold(gone)]
+    data = [f for f in last.data if not f.may_hold(gone)]
     if hit:
-        left = scan(spark, last, hit).where(~F.col(ORIGIN).isin(*sorted(gone)))
+        left = scan(spark, last, hit).where(~F.col(ORIGIN).isin(*gone))
         _rewrite(left, config, f"{path}/kept")
-        data += describe_files(spark, f"{path}/kept", generation, kind.bucketed)
+        data += describe_files(spark, f"{path}/kept", generation, kind.bucketed, config)
     if delta.appended:
         data += build(spark, source, delta.appended, config, f"{path}/new", generation)[0]
     return tuple(f for f in data if f.rows)
@@ -191,7 +191,7 @@ def optimize(spark: SparkSession, log: OpLog, mode: str = "quick", threshold: in
             return running
         path = _folder(log, running)
         _rewrite(scan(spark, last, chosen), last.config, path)
-        data = (*[f for f in last.data if f not in chosen], *describe_files(spark, path, running.id, kind.bucketed))
+        data = (*[f for f in last.data if f not in chosen], *describe_files(spark, path, running.id, kind.bucketed, last.config))
         return running.but(data=data, stats={**last.stats, "bytes": sum(f.size for f in data)})
 
     return Action(spark, log, "optimize", run, watch)(last)
@@ -213,36 +213,49 @@ def restore(spark: SparkSession, log: OpLog, watch: Callable[[str], None] = lamb
     return _mark(spark, log, "restore", watch=watch)
 
 
-def vacuum(spark: SparkSession, log: OpLog, unreferenced_only: bool = False) -> LogEntry | None:
-    """Frees what a deleted index holds; or, of an active one, only generations that its snapshot no longer names."""
+def generations(log: OpLog, entry: LogEntry) -> set[str]:
+    """The folders that a snapshot's files lie in."""
+    return {f.path.removeprefix(log.folder + "/").split("/")[0] for f in entry.data}
+
+
+def _free(log: OpLog, keep: set[str]) -> None:
+    for name in log.store.names(log.folder):
+        if name.startswith("gen=") and name not in keep:
+            log.store.delete(f"{log.folder}/{name}")
+
+
+def vacuum(spark: SparkSession, log: OpLog, unreferenced_only: bool = False, keep_versions: bool = True, watch: Callable[[str], None] = lambda step: None) -> LogEntry | None:
+    """Frees what a deleted index holds; or, of an active one, generations that its snapshot no longer names.
+
+    The latter runs as an optimization does, under the log, so that no other operation writes meanwhile. It spares the
+    snapshots of source versions, which queries of past versions use, unless ``keep_versions`` is off.
+    """
     last = log.latest()
     if last is None:
         raise StateError("no such index")
-    if unreferenced_only:
-        if last.state != states.ACTIVE:
-            raise StateError(f"clearing needs {states.ACTIVE}")
-        used = {f.path.removeprefix(log.folder + "/").split("/")[0] for f in last.data}
-        for name in log.store.names(log.folder):
-            if name.startswith("gen=") and name not in used:
-                log.store.delete(f"{log.folder}/{name}")
-        return last
+
+    def clear(running: LogEntry) -> LogEntry:
+        versions = [e for e in log.entries() if e.state == states.ACTIVE and e.source_version >= 0] if keep_versions else []
+        _free(log, generations(log, last).union(*(generations(log, e) for e in versions)))
+        return running
 
     def run(running: LogEntry) -> LogEntry:
-        for name in log.store.names(log.folder):
-            if name.startswith("gen="):
-                log.store.delete(f"{log.folder}/{name}")
+        _free(log, set())
         return running.but(data=(), stats={})
 
-    return Action(spark, log, "vacuum", run)(last)
+    return Action(spark, log, "optimize" if unreferenced_only else "vacuum", clear if unreferenced_only else run, watch)(last)
 
 
 def cancel(spark: SparkSession, log: OpLog) -> LogEntry:
-    """Ends an operation that got stuck: back to the last stable state and its snapshot."""
+    """Ends an operation that got stuck: back to the last stable state and its snapshot, or, of a vacuum, on to its end."""
     last = log.latest()
     if last is None:
         raise StateError("no such index")
     state = states.cancelled(last.state)
     base: Any = log.latest_stable() or last.but(data=(), files=(), stats={})
+    if state == states.GONE:
+        _free(log, set())
+        base = base.but(data=(), stats={})
     return log.put(base.but(id=last.id + 1, op="cancel", state=state))
 
 

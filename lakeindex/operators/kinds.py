@@ -14,7 +14,6 @@ from lakeindex.config import ORIGIN, SHADOW, IndexConfig
 from lakeindex.errors import ConfigError
 from lakeindex.functions import bloom_positions, bloom_size, interleave, tokens
 from lakeindex.oplog.entry import DataFile, LogEntry
-from lakeindex.oplog.store import HadoopStore
 from lakeindex.plans.jvm import jvm_of
 from lakeindex.sources.files import tidy, tidy_column
 
@@ -207,16 +206,15 @@ def bucket_of(name: str) -> int:
     return int(m[1]) if m else -1
 
 
-def describe_files(spark: SparkSession, path: str, generation: int, bucketed: bool) -> tuple[DataFile, ...]:
-    """The files that a build has written, with their rows and the source files in them."""
-    store = HadoopStore(spark)
-    names = [x for x in store.names(path) if x.endswith(".parquet")]
-    if not names:
-        return ()
-    df = spark.read.parquet(path)
-    origins = F.collect_set(ORIGIN) if ORIGIN in df.columns else F.array().cast("array<long>")
-    facts = df.groupBy(tidy_column(F.col("_metadata.file_path")).alias("p"), F.col("_metadata.file_size").alias("size")).agg(F.count("*").alias("n"), origins.alias("o")).collect()
-    return tuple(sorted((DataFile(r["p"], r["size"], bucket_of(r["p"].rsplit("/", 1)[1]) if bucketed else -1, generation, r["n"], tuple(sorted(r["o"]))) for r in facts), key=lambda f: f.path))
+def describe_files(spark: SparkSession, path: str, generation: int, bucketed: bool, config: IndexConfig) -> tuple[DataFile, ...]:
+    """The files that a build has written, with their rows, source files and key bounds, from their footers alone."""
+    keys = list(config.indexed if config.kind == "zorder" else config.indexed[:1])
+    out = []
+    for name, size, rows, spans in jvm_of(spark).footers(path, [ORIGIN, *keys]):
+        origin = spans[0]
+        bounds = tuple((k, *s) for k, s in zip(keys, spans[1:], strict=True) if s)
+        out.append(DataFile(tidy(name), size, bucket_of(name.rsplit("/", 1)[1]) if bucketed else -1, generation, rows, (int(origin[0]), int(origin[1])) if origin else (), bounds))
+    return tuple(sorted(out, key=lambda f: f.path))
 
 
 def relation(spark: SparkSession, entry: LogEntry, files: Sequence[DataFile] | None = None) -> object:

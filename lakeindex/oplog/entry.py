@@ -3,6 +3,8 @@
 from __future__ import annotations
 
 import json
+from bisect import bisect_left
+from collections.abc import Sequence
 from dataclasses import asdict, dataclass, field, replace
 from typing import Any
 
@@ -22,7 +24,12 @@ class FileEntry:
 
 @dataclass(frozen=True)
 class DataFile:
-    """An index file: path, bytes, bucket (-1: none), generation, rows, and the source files its rows came from."""
+    """An index file: path, bytes, bucket (-1: none), generation, rows.
+
+    ``origins`` are the least and the greatest id of the source files its rows came from (none without lineage): two
+    numbers whatever their count, so that a record grows with the index files alone. ``bounds`` has the least and
+    greatest value of the first key columns as numbers, days or microseconds (nothing where they are unknown).
+    """
 
     path: str
     size: int
@@ -30,6 +37,12 @@ class DataFile:
     generation: int
     rows: int
     origins: tuple[int, ...] = ()
+    bounds: tuple[tuple[str, float, float], ...] = ()
+
+    def may_hold(self, ids: Sequence[int]) -> bool:
+        """Whether rows of one of these source files (in order) may be in it."""
+        at = bisect_left(ids, self.origins[0]) if self.origins else len(ids)
+        return at < len(ids) and ids[at] <= self.origins[1]
 
 
 @dataclass(frozen=True)
@@ -71,7 +84,7 @@ class LogEntry:
     def from_json(text: str) -> LogEntry:
         d = json.loads(text)
         d["config"] = IndexConfig.from_dict(d["config"])
-        d["data"] = tuple(DataFile(**(f | {"origins": tuple(f["origins"])})) for f in d["data"])
+        d["data"] = tuple(DataFile(**(f | {"origins": tuple(f["origins"]), "bounds": tuple(map(tuple, f["bounds"]))})) for f in d["data"])
         for k in ("files", "pending_appended", "pending_deleted"):
             d[k] = tuple(FileEntry(**f) for f in d[k])
         d["roots"], d["history"] = tuple(d["roots"]), tuple(map(tuple, d["history"]))

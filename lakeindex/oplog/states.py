@@ -35,10 +35,14 @@ def end(op: str) -> str:
 
 
 def cancelled(state: str) -> str:
-    """Where a running state falls back to when its operation is cancelled."""
+    """Where a running state goes when its operation is cancelled: back, but for a vacuum.
+
+    What a vacuum may have deleted cannot come back, so its cancellation takes it to its end.
+    """
     if state not in RUNNING:
         raise StateError(f"nothing to cancel in {state}")
-    return TRANSITIONS[RUNNING[state]][0]
+    start, _, end = TRANSITIONS[RUNNING[state]]
+    return end if RUNNING[state] == "vacuum" else start
 
 
 def compatible(a: str, b: str) -> bool:

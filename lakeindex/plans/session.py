@@ -21,12 +21,14 @@ from lakeindex.sources.files import tidy
 
 
 class Catalog:
-    """The indexes below a system path, read from their logs and kept until something in this process changes them."""
+    """The indexes below a system path, read from their logs and kept until some log has a newer record."""
 
     def __init__(self, spark: SparkSession) -> None:
         self.spark, self.store = spark, HadoopStore(spark)
         self.pauses = 0
         self._entries: list[LogEntry] | None = None
+        self._heads = ""
+        self.warm: dict[str, list[DataFrame]] = {}
         self._relations: dict[tuple[str, int, int], Any] = {}
         self._views: dict[tuple[str, int], Any] = {}
 
@@ -47,6 +49,16 @@ class Catalog:
     def forget(self) -> None:
         self._entries = None
 
+    def look(self) -> None:
+        """Forgets what it knows where any writer, here or elsewhere, has added a record; once for each planning."""
+        if not self.system:
+            return
+        base = self.base(setting(self.spark, "namespace"))
+        heads = base + "\n" + jvm_of(self.spark).heads(base)
+        if heads != self._heads:
+            self.forget()
+            self._heads = heads
+
     def visible(self) -> list[LogEntry]:
         """The snapshots that new queries may use."""
         if not self.system:

@@ -5,8 +5,10 @@ from __future__ import annotations
 import hashlib
 from collections.abc import Iterable, Sequence
 from dataclasses import dataclass, field
+from functools import reduce
 from typing import Any
 
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.types import StructType
@@ -16,6 +18,8 @@ from lakeindex.errors import ConfigError
 from lakeindex.oplog.entry import FileEntry, LogEntry
 from lakeindex.plans.jvm import jvm_of
 
+#: Bytes of paths that are broadcast at once.
+BROADCAST = 16 << 20
 FORMATS = {"ParquetFileFormat": "parquet", "CSVFileFormat": "csv", "JsonFileFormat": "json", "OrcFileFormat": "orc", "TextFileFormat": "text"}
 
 
@@ -61,10 +65,26 @@ class Source:
         return reader.load(list(self.roots) if files is None else [f.path for f in files])
 
     def with_origin(self, files: Sequence[FileEntry]) -> DataFrame:
-        """Rows of some files with the id of the file that each came from."""
-        df = self.read(files).withColumn("__path", tidy_column(F.col("_metadata.file_path")))
-        ids = self.spark.createDataFrame([(f.path, f.file_id) for f in files], f"__p string, {ORIGIN} long")
-        return df.join(ids, F.col("__path") == F.col("__p")).drop("__path", "__p")
+        """Rows of some files with the id of the file that each came from.
+
+        The list of files goes to every task, at most ``BROADCAST`` bytes of paths at once: a longer list is read part by
+        part. So rows never move to learn their file's id.
+        """
+        parts: list[list[FileEntry]] = [[]]
+        size = 0
+        for f in files:
+            size += len(f.path)
+            if size > BROADCAST and parts[-1]:
+                parts.append([])
+                size = len(f.path)
+            parts[-1].append(f)
+
+        def one(some: list[FileEntry]) -> DataFrame:
+            df = self.read(some).withColumn("__path", tidy_column(F.col("_metadata.file_path")))
+            ids = self.spark.createDataFrame(pa.table({"__p": pa.array([f.path for f in some], pa.string()), ORIGIN: pa.array([f.file_id for f in some], pa.int64())}))
+            return df.join(F.broadcast(ids), F.col("__path") == F.col("__p")).drop("__path", "__p")
+
+        return reduce(DataFrame.unionByName, map(one, parts))
 
 
 def resolve(df: DataFrame) -> Source:

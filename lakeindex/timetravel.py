@@ -8,6 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from lakeindex.config import ORIGIN
+from lakeindex.operators.actions import generations
 from lakeindex.operators.kinds import KINDS, scan
 from lakeindex.oplog import states
 from lakeindex.oplog.entry import LogEntry
@@ -32,7 +33,8 @@ class Distance:
 def snapshots(spark: SparkSession, name: str) -> list[LogEntry]:
     """All snapshots of an index that are bound to a source version and still have their files."""
     log = catalog_of(spark).log(name)
-    return [e for e in log.entries() if e.state == states.ACTIVE and e.source_version >= 0 and e.data]
+    there = set(log.store.names(log.folder))
+    return [e for e in log.entries() if e.state == states.ACTIVE and e.source_version >= 0 and e.data and generations(log, e) <= there]
 
 
 def distances(spark: SparkSession, lake: VersionedLake, name: str, version: int) -> list[Distance]:

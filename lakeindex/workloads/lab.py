@@ -12,6 +12,7 @@ from pyspark.sql import functions as F
 
 from lakeindex.api import Indexes
 from lakeindex.config import IndexConfig
+from lakeindex.errors import ConfigError
 from lakeindex.oplog.store import HadoopStore
 from lakeindex.plans.session import catalog_of, rewrite
 
@@ -41,6 +42,8 @@ def root(spark: SparkSession) -> str:
     key = id(spark._jsparkSession)
     if key not in _roots:
         shared = spark.sparkContext.getCheckpointDir() or spark.conf.get("spark.checkpoint.dir", None)
+        if not shared and not spark.sparkContext.master.startswith("local"):
+            raise ConfigError("name a folder that all executors share in spark.checkpoint.dir")
         _roots[key] = f"{shared}/lakeindex-{uuid.uuid4().hex[:8]}" if shared else "file:" + tempfile.mkdtemp(prefix="lakeindex-")
     return _roots[key]
 

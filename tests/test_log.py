@@ -61,7 +61,7 @@ def test_random_walks_follow_the_diagram(log):
 @pytest.mark.parametrize("op", states.TRANSITIONS)
 def test_cancel_goes_back(op):
     start, running, _ = states.TRANSITIONS[op]
-    assert states.cancelled(running) == start
+    assert states.cancelled(running) == (states.GONE if op == "vacuum" else start)
     with pytest.raises(StateError):
         states.cancelled(start)
 
