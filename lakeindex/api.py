@@ -106,6 +106,11 @@ class Indexes:
     def recommend(self, workload: list[DataFrame], max_indexes: int = 10, budget_bytes: int = 1 << 60) -> DataFrame:
         return Advisor(self.spark, workload).recommend(max_indexes, budget_bytes)
 
+    def build(self, workload: list[DataFrame], max_indexes: int = 10, budget_bytes: int = 1 << 60, buckets: int = 8) -> list[LogEntry]:
+        """Creates the indexes that ``recommend`` names."""
+        advisor = Advisor(self.spark, workload)
+        return [self.create(advisor.source_of(e), e.config) for e in advisor.choose(max_indexes, budget_bytes, buckets=buckets)[0]]
+
     def audit(self, workload: list[DataFrame]) -> DataFrame:
         return Advisor(self.spark, workload).audit()
 

@@ -18,7 +18,7 @@ from lakeindex.operators import actions
 from lakeindex.operators.kinds import KINDS, Range
 from lakeindex.oplog import states
 from lakeindex.oplog.store import OpLog
-from lakeindex.plans.rules import bloom_files, words_files
+from lakeindex.plans.rules import bloom_hits, words_files
 from lakeindex.plans.session import disable, enable, hint_indexes, is_enabled, rewrite
 from lakeindex.sources.files import diff, diff_frames, resolve, signature
 from lakeindex.sources.versioned import VersionedLake
@@ -254,21 +254,38 @@ def a03(spark, sf_dir):
     return rewrite(per_user(df))
 
 
-@query("a04_vacuum", values("state string, files long", ("DOES_NOT_EXIST", 0)))
+@query("a04_vacuum", "SELECT 'DOES_NOT_EXIST' AS state, CAST(0 AS BIGINT) AS folders, count(*) AS n FROM events")
 def a04(spark, sf_dir):
-    ix = _life(spark, sf_dir, lambda ix: ix.delete("ev"), lambda ix: ix.vacuum("ev"))
+    """Nothing is left of the index, and queries answer from the source."""
+    ix, _, df = events(spark, sf_dir, lineage=False)
+    ix.delete("ev")
+    ix.vacuum("ev")
     left = [x for x in ix.catalog.store.names(ix.catalog.log("ev").folder) if x.startswith("gen=")]
-    return rows(spark, [(ix.entry("ev").state, len(left))], "state string, files long")
+    return rewrite(df.agg(F.count("*").alias("n"))).select(F.lit(ix.entry("ev").state).alias("state"), F.lit(len(left)).cast("long").alias("folders"), "n")
+
+
+def _by_generation(ix):
+    """Rows and index files of each generation, as the record has them."""
+    return ix.describe("ev").groupBy().agg(F.sum("rows").alias("n"), F.countDistinct("generation").alias("generations"))
 
 
-@query("a05_refresh", values(HISTORY, *CREATED, (3, "refresh", "REFRESHING"), (4, "refresh", "ACTIVE")))
+@query("a05_refresh", PER_USER.format("events"))
 def a05(spark, sf_dir):
-    return _history(_life(spark, sf_dir, lambda ix: ix.refresh("ev", "full")))
+    """The index's own rows after parts were added and it was refreshed in full."""
+    ix, path, _ = events(spark, sf_dir, parts=range(6), lineage=False)
+    chunks(tables(spark, sf_dir)["events"], path, range(6, 8), "event_id", 8)
+    ix.refresh("ev", "full")
+    return per_user(ix.read("ev"))
 
 
-@query("a06_optimize", values(HISTORY, *CREATED, (3, "optimize", "OPTIMIZING"), (4, "optimize", "ACTIVE")))
+@query("a06_optimize", "SELECT count(*) AS n, CAST(1 AS BIGINT) AS generations FROM events")
 def a06(spark, sf_dir):
-    return _history(_life(spark, sf_dir, lambda ix: ix.optimize("ev", "full")))
+    """Two generations become one, with all rows."""
+    ix, path, _ = events(spark, sf_dir, parts=range(6))
+    chunks(tables(spark, sf_dir)["events"], path, range(6, 8), "event_id", 8)
+    ix.refresh("ev", "incremental")
+    ix.optimize("ev", "full")
+    return _by_generation(ix)
 
 
 def _stuck(ix, op):
@@ -276,9 +293,15 @@ def _stuck(ix, op):
     log.begin(op, log.latest())
 
 
-@query("a07_cancel", values(HISTORY, *CREATED, (3, "refresh", "REFRESHING"), (4, "cancel", "ACTIVE")))
+@query("a07_cancel", PER_USER.format("events"))
 def a07(spark, sf_dir):
-    return _history(_life(spark, sf_dir, lambda ix: _stuck(ix, "refresh"), lambda ix: ix.cancel("ev")))
+    """A refresh that got stuck is cancelled; the next one brings the index up to date."""
+    ix, path, _ = events(spark, sf_dir, parts=range(6))
+    chunks(tables(spark, sf_dir)["events"], path, range(6, 8), "event_id", 8)
+    _stuck(ix, "refresh")
+    ix.cancel("ev")
+    ix.refresh("ev", "incremental")
+    return per_user(ix.read("ev"))
 
 
 @query("a08_list", "SELECT * FROM (VALUES ('ix_o_ck', 'covering', 'ACTIVE', 8), ('ix_o_ok', 'covering', 'ACTIVE', 8), ('ix_o_od', 'range', 'ACTIVE', 8)) t(name, kind, state, buckets)")
@@ -391,17 +414,31 @@ def c02(spark, sf_dir):
     return rows(spark, out, "state string, op string, ok boolean")
 
 
-@query("c03_begin", values("first boolean, second string", (True, "StateError")))
-def c03(spark, sf_dir):
-    ix = _life(spark, sf_dir)
-    log = ix.catalog.log("ev")
-    log.begin("refresh", log.latest())
+def _race(spark, sf_dir, step):
+    """An optimization, at one step of which a refresh of two added parts runs; what became of both, and the index's rows."""
+    ix, path, _ = events(spark, sf_dir, parts=range(6))
+    chunks(tables(spark, sf_dir)["events"], path, range(6, 8), "event_id", 8)
+    seen = []
+
+    def between(at):
+        if at == step:
+            try:
+                seen.append(ix.refresh("ev", "incremental").state)
+            except IndexError_ as e:
+                seen.append(type(e).__name__)
+
     try:
-        log.begin("optimize", log.latest())
-        second = "begun"
+        seen.append(ix.optimize("ev", "full", watch=between).state)
     except IndexError_ as e:
-        second = type(e).__name__
-    return rows(spark, [(True, second)], "first boolean, second string")
+        seen.append(type(e).__name__)
+    return ix, seen
+
+
+@query("c03_begin", "SELECT 'StateError' AS refresh, 'ACTIVE' AS optimize, count(*) AS n FROM events WHERE event_id % 8 < 6")
+def c03(spark, sf_dir):
+    """Begun after the optimization has, the refresh is turned away."""
+    ix, (refreshed, optimized) = _race(spark, sf_dir, "begin")
+    return ix.read("ev").agg(F.count("*").alias("n")).select(F.lit(refreshed).alias("refresh"), F.lit(optimized).alias("optimize"), "n")
 
 
 @query("c04_run", PER_USER.format("events"))
@@ -410,18 +447,11 @@ def c04(spark, sf_dir):
     return per_user(ix.read("ev"))
 
 
-@query("c05_commit", values("writer string, outcome string", ("one", "committed"), ("two", "ConcurrentOpAborted")))
+@query("c05_commit", "SELECT 'ACTIVE' AS refresh, 'ConcurrentOpAborted' AS optimize, count(*) AS n FROM events")
 def c05(spark, sf_dir):
-    ix = _life(spark, sf_dir)
-    log = ix.catalog.log("ev")
-    base, out = log.latest(), []
-    for writer in ("one", "two"):
-        try:
-            log.put(base.but(id=base.id + 1, op="refresh", state="REFRESHING"))
-            out.append((writer, "committed"))
-        except ConcurrentOpAborted as e:
-            out.append((writer, type(e).__name__))
-    return rows(spark, out, "writer string, outcome string")
+    """The refresh commits between what the optimization has read and its first record: the latter aborts, no row is lost."""
+    ix, (refreshed, optimized) = _race(spark, sf_dir, "intent")
+    return ix.read("ev").agg(F.count("*").alias("n")).select(F.lit(refreshed).alias("refresh"), F.lit(optimized).alias("optimize"), "n")
 
 
 @query("c06_retry", values("tries long, state string", (3, "ACTIVE")))
@@ -485,11 +515,14 @@ def _changed(spark, sf_dir, add=range(6, 8), drop=(0,), **kw):
 NOW = PER_USER.format("events") .replace("GROUP", "WHERE event_id % 8 <> 0 GROUP")
 
 
-@query("m01_diff", values("change string, n long", ("appended", 2), ("deleted", 1)))
+@query("m01_diff", "SELECT CASE WHEN event_id % 8 = 0 THEN 'deleted' ELSE 'appended' END AS change, count(*) AS n FROM events WHERE event_id % 8 IN (0, 6, 7) GROUP BY 1")
 def m01(spark, sf_dir):
+    """Rows of the files that came, from the source, and of those that went, from the index."""
     ix, _, df = _changed(spark, sf_dir)
     d = diff(ix.entry("ev").files, resolve(df).files(ix.entry("ev").files))
-    return rows(spark, [("appended", len(d.appended)), ("deleted", len(d.deleted))], "change string, n long")
+    came = resolve(df).read(d.appended).agg(F.count("*").alias("n")).select(F.lit("appended").alias("change"), "n")
+    went = ix.read("ev").where(F.col(ORIGIN).isin(*[f.file_id for f in d.deleted])).agg(F.count("*").alias("n"))
+    return came.unionByName(went.select(F.lit("deleted").alias("change"), "n"))
 
 
 @query("m01_diff_distributed", values("change string, n long", ("appended", 2), ("deleted", 1)))
@@ -744,9 +777,21 @@ def r11(spark, sf_dir):
     return rows(spark, [(e.config.name,) for e in ix.catalog.visible() if e.roots == root], "index string")
 
 
-@query("r12_ranker", "SELECT count(*) AS n FROM lineitem WHERE l_shipdate >= DATE '1999-01-01' AND l_shipdate < DATE '1999-02-01' AND l_quantity < 10")
+_EVEN = {"few": ("l_quantity < 3", "r"), "most": ("l_quantity < 1000", "")}
+
+
+@query("r12_ranker", " UNION ALL ".join(f"SELECT '{k}' AS query, '{i}' AS chosen, true AS no_dearer, count(*) AS n FROM lineitem WHERE {w}" for k, (w, i) in _EVEN.items()))
 def r12(spark, sf_dir):
-    return lab_.run(spark, sf_dir, "SELECT count(*) AS n FROM lineitem WHERE l_shipdate >= DATE '1999-01-01' AND l_shipdate < DATE '1999-02-01' AND l_quantity < 10")
+    """On both sides of the break-even: the chosen index, or none, its modelled cost against the plain plan's, and the rows."""
+    li, out = tables(spark, sf_dir)["lineitem"], []
+    ix, _ = fresh(spark, sf_dir)
+    ix.create(li, IndexConfig("r", ("l_quantity",), tuple(c for c in li.columns if c != "l_quantity"), 8, kind="range"))
+    for name, (where, _) in _EVEN.items():
+        q = li.where(where).select("l_orderkey", "l_quantity", "l_extendedprice")
+        a = Advisor(spark, [q])
+        best, used = a.cost(a.queries[0], ix.catalog.visible())
+        out.append((name, ",".join(used), best.total <= a.cost(a.queries[0], [])[0].total, rewrite(q).count()))
+    return rows(spark, out, "query string, chosen string, no_dearer boolean, n long")
 
 
 @query("r13_join_before_filter", values("why string", ("USED",)))
@@ -960,10 +1005,14 @@ def b07(spark, sf_dir):
 _Q6 = "SELECT round(sum(l_extendedprice * l_discount), 4) AS revenue FROM lineitem WHERE l_shipdate >= DATE '1996-01-01' AND l_shipdate < DATE '1997-01-01' AND l_quantity < 24"
 
 
-@query("k06_data_skipped", values("most_skipped boolean", (True,)))
+@query("k06_data_skipped", "SELECT count(*) AS table_rows, count(*) FILTER (WHERE l_shipdate >= DATE '1996-01-01' AND l_shipdate < DATE '1997-01-01') AS range_rows, true AS most_skipped FROM lineitem")
 def k06(spark, sf_dir):
+    """Rows of the table and of the range, and whether over 67 percent of the table stay out of the scan (but none of the range)."""
     lab(spark, sf_dir)
-    return rows(spark, [(measures.skipped(rewrite(spark.sql(_Q6)), tables(spark, sf_dir)["lineitem"].count()) > 0.67,)], "most_skipped boolean")
+    li = tables(spark, sf_dir)["lineitem"]
+    n, wanted = li.count(), li.where("l_shipdate >= DATE '1996-01-01' AND l_shipdate < DATE '1997-01-01'").count()
+    read = measures.scan_rows(rewrite(spark.sql(_Q6)))
+    return rows(spark, [(n, wanted, wanted <= read < 0.33 * n)], "table_rows long, range_rows long, most_skipped boolean")
 
 
 _Q17 = "SELECT count(*) AS n FROM lineitem JOIN part ON p_partkey = l_partkey WHERE l_quantity < (SELECT 0.5 * avg(i.l_quantity) FROM lineitem i WHERE i.l_partkey = p_partkey)"
@@ -981,13 +1030,17 @@ def k05(spark, sf_dir):
     return lab(spark, sf_dir).list().select("name", "kind", "rows", "bytes")
 
 
-@query("k16_bloom_false_positives", values("low boolean", (True,)))
+@query("k16_bloom_false_positives", "SELECT count(*) AS probed, CAST(0 AS BIGINT) AS missed, true AS low FROM events WHERE event_id < 50")
 def k16(spark, sf_dir):
     ix, _, df = copy(spark, sf_dir, "events", "event_id", 8, range(8))
     ix.create(df, IndexConfig("bl", ("event_id",), (), kind="bloom", options={"expected": max(1000, df.count() // 8), "fpp": 0.01}))
     e = ix.entry("bl")
-    probed = sum(len(bloom_files(spark, e, "event_id", [f"'{k}'"])) for k in range(0, 50))
-    return rows(spark, [(probed - 50 <= 0.1 * 50 * 7,)], "low boolean")
+    hits = bloom_hits(spark, e, "event_id", [f"'{k}'" for k in range(50)])
+    place = rows(spark, [(f.file_id, int(f.path.split("chunk=")[1].split("/")[0])) for f in e.files], f"{ORIGIN} long, chunk int")
+    own = F.col("chunk") == F.col("v").cast("int") % 8
+    found = hits.join(F.broadcast(place), ORIGIN).agg(F.count_if(own).alias("right"), F.count_if(~own).alias("wrong"))
+    probed = df.where("event_id < 50").count()
+    return found.select(F.lit(probed).cast("long").alias("probed"), (F.lit(probed) - F.col("right")).cast("long").alias("missed"), (F.col("wrong") <= 0.1 * 7 * probed).alias("low"))
 
 
 @query("x05_hybrid_tuples", values("base int, appended int, deleted int, equal boolean", *[(b, a, d, True) for b, a, d in ((50, 1, 0), (60, 0, 1), (40, 0, 2), (12, 4, 0), (12, 6, 0))]))

@@ -6,7 +6,7 @@ from functools import partial
 
 from pyspark.sql import DataFrame, SparkSession
 
-from lakeindex.workloads import benchmarks, catalogue, mechanics, reports, surface  # noqa: F401  (the last two add to mechanics.QUERIES)
+from lakeindex.workloads import benchmarks, catalogue, figures, mechanics, reports, surface  # noqa: F401  (some add to mechanics.QUERIES)
 from lakeindex.workloads.lab import Query, run
 
 

@@ -15,7 +15,7 @@ from lakeindex.workloads.lab import chunks, drop_files, fresh, lab, tables
 from lakeindex.workloads.mechanics import _MB, _Q6, _Q17, NOW, _changed, _recommend, _versions, per_user, query, rows, settings, values
 
 #: Reports without SQL.
-TIMED = {"k01_query_times", "k04_creation_times", "k09_gain_by_chunks", "k11_hybrid_times", "k13_upkeep_times", "x04_gain_by_format"}
+TIMED = {"k01_query_times", "k04_creation_times", "k09_gain_by_chunks", "k13_upkeep_times"}
 _TIMES = "base_sec double, index_sec double, gain_pct double, speedup double"
 
 
@@ -94,39 +94,6 @@ def k09(spark, sf_dir):
     return rows(spark, out, f"chunks int, {_TIMES}")
 
 
-@query("x04_gain_by_format")
-def x04(spark, sf_dir):
-    """The gain of one aggregate by the format of its source."""
-    out = []
-    for fmt in ("csv", "json", "orc", "parquet"):
-        ix, path, li = _lineitem(spark, sf_dir, 1, range(1), lambda df, p, fmt=fmt: df.repartition(8).write.format(fmt).save(p))
-        df = spark.read.schema(li.schema).format(fmt).load(path)
-        ix.create(df, _COVER)
-        out.append((fmt, *compared(_per_order(df), rewrite(_per_order(df)), 3)))
-    return rows(spark, out, f"format string, {_TIMES}")
-
-
-@query("k11_hybrid_times")
-def k11(spark, sf_dir):
-    """A changed source, counted in files: read without its index, with the stale index and the changed files, and with a fresh index."""
-    out = []
-    for base, appended, deleted in ((50, 1, 0), (60, 0, 1), (40, 0, 2), (12, 4, 0), (12, 6, 0)):
-        n = base + appended
-        ix, path, li = _lineitem(spark, sf_dir, n, range(base))
-        ix.create(spark.read.parquet(path), _COVER)
-        if appended:
-            chunks(li, path, range(base, n), "l_orderkey", n)
-        drop_files(spark, [f"{path}/chunk={k}" for k in range(deleted)])
-        df = spark.read.parquet(path)
-        arms = []
-        for on in ("false", "true"):
-            with settings(spark, lakeindex__hybrid__enabled=on, lakeindex__hybrid__max_append_ratio="1"):
-                arms.append(seconds(rewrite(_per_order(df)), 3))
-        ix.refresh("li", "incremental")
-        out.append((base, appended, deleted, *arms, seconds(rewrite(_per_order(spark.read.parquet(path))), 3)))
-    return rows(spark, out, "base int, appended int, deleted int, stale_unused_sec double, hybrid_sec double, fresh_sec double")
-
-
 @query("k12_files_scanned", values("version int, scanned int, dropped int", (1, 0, 1), (2, 0, 0), (4, 0, 1), (6, 2, 1)))
 def k12(spark, sf_dir):
     """Files read beside the snapshot chosen for each version, and indexed files whose rows are dropped."""

@@ -8,9 +8,12 @@ import duckdb
 import pytest
 
 import __spark_entry__ as driver
-from lakeindex.workloads import registry, reports
+from lakeindex.plans import session
+from lakeindex.workloads import figures, registry, reports
 
-NAMES = sorted(registry.queries())
+#: Whole-workload reports of seconds take minutes: their parts are tested with SQL, they run with this set.
+LONG = set() if os.environ.get("RUN_REPORTS") else figures.TIMED
+NAMES = sorted(set(registry.queries()) - LONG)
 
 
 @pytest.fixture(scope="module")
@@ -28,7 +31,7 @@ def norm(v):
 
 
 def test_all_have_sql_but_reports():
-    assert set(NAMES) - set(registry.oracle_sql()) == {"k05_storage"} | reports.TIMED
+    assert set(registry.queries()) - set(registry.oracle_sql()) == {"k05_storage"} | reports.TIMED | figures.TIMED
 
 
 @pytest.mark.parametrize("name", NAMES)
@@ -36,6 +39,7 @@ def test_query(spark, sf_dir, duck, name):
     df = registry.queries()[name](spark, sf_dir)
     columns = sorted(df.columns)
     got = sorted((tuple(map(norm, r)) for r in df.select(*[f"`{c}`" for c in columns]).collect()), key=str)
+    assert not session.failed  # a rewriter that throws would answer rightly, from the source
     if name not in registry.oracle_sql():
         return
     cur = duck.execute(registry.oracle_sql()[name])
@@ -45,5 +49,10 @@ def test_query(spark, sf_dir, duck, name):
     assert got == sorted((tuple(norm(r[i]) for i in place) for r in cur.fetchall()), key=str)
 
 
+def test_gains_have_a_row_for_each_query(spark, sf_dir):
+    got = figures.gains(spark, sf_dir, "cust", "parquet", 1)
+    assert [r[2] for r in got] == [*figures.workload("cust"), "mean of gains", "gain of totals"]
+
+
 def test_entry(spark):
     assert driver.entry(spark).count() >= 0
