@@ -16,10 +16,12 @@ UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """The checkpoint folder that the driver and all executors see; one of our own only where the session names none."""
+    """The checkpoint folder that the driver and all executors see; one of our own only in local mode, where none is named."""
     context = spark.sparkContext
     if context.getCheckpointDir() is None:
         named = spark.conf.get("spark.checkpoint.dir", None)
+        if not named and not context.master.startswith("local"):
+            raise ValueError("name a folder that the driver and all executors share in spark.checkpoint.dir")
         context.setCheckpointDir(named or tempfile.mkdtemp(prefix="lakeindex-shared-"))
     return context.getCheckpointDir()
 
