@@ -9,6 +9,7 @@ from pyspark.sql import functions as F
 
 from lakeindex.config import IndexConfig
 from lakeindex.errors import ConcurrentOpAborted, IndexError_, StateError
+from lakeindex.operators.actions import generations
 from lakeindex.oplog.entry import DataFile, FileEntry, LogEntry
 from lakeindex.plans import rules
 from lakeindex.plans.session import Catalog, catalog_of, failed, rewrite
@@ -145,7 +146,9 @@ def test_clearing_spares_snapshots_of_versions(spark, sf_dir):
     assert {e.id for e in timetravel.snapshots(spark, "tt")} >= before
     ix.vacuum("tt", unreferenced_only=True, keep_versions=False)
     left = timetravel.snapshots(spark, "tt")
-    assert left and {tuple(e.data) for e in left} == {tuple(left[-1].data)}
+    log = ix.catalog.log("tt")
+    assert left and set(log.store.names(log.folder)) - {"_oplog"} == generations(log, log.latest())
+    assert all(generations(log, e) <= generations(log, log.latest()) for e in left)
     assert timetravel.read_version(spark, lake, "tt", 2).count() == lake.read(2).count()
 
 
