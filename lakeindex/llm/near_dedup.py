@@ -18,6 +18,9 @@ from lakeindex.llm.shingles import _U, buffers, mix, shingle_sets, slices
 COORDINATES, MISS = 256, 1e-8
 #: Members of a candidate component that a task compares with its pivot.
 BLOCK = 64
+#: Share of the coordinates in which a member that leaves a bucket may differ from its hub, how many hubs a bucket takes,
+#: and signatures that a task compares with each other, or with as many, after that.
+CLOSE, HUBS, SKETCHES = 0.07, 3, 2048
 _V = np.uint32
 
 
@@ -31,6 +34,16 @@ def bands_for(similarity: float) -> tuple[int, int]:
     return COORDINATES, 1
 
 
+def differing(similarity: float, coordinates: int) -> int:
+    """Signature coordinates in which a pair at the threshold differs at most, with a chance of at most ``MISS`` for more."""
+    apart, tail = 1 - similarity, 0.0
+    for c in range(coordinates, 0, -1):
+        tail += math.comb(coordinates, c) * apart**c * similarity ** (coordinates - c)
+        if tail > MISS:
+            return c
+    return 0
+
+
 def signatures(sets: np.ndarray, sizes: np.ndarray, coordinates: int) -> np.ndarray:
     """Circulant MinHash of the non-empty sets: a row each.
 
@@ -74,12 +87,80 @@ def _signer(size: int, bands: int, rows: int) -> Callable[[Iterator[pa.RecordBat
                     for r in range(rows):
                         key = mix(key * _U(0x9E3779B97F4A7C15) + least[:, :, r])
                     keys[full] = key
+                offsets = np.concatenate(([0], np.cumsum(np.where(full, bands * rows, 0)))).astype(np.int32)
+                low = (least & _U(0xFF)).astype(np.uint8) if len(starts) else np.zeros(0, np.uint8)
+                sketch = pa.Array.from_buffers(pa.binary(), len(sizes), [None, pa.py_buffer(offsets), pa.py_buffer(low.tobytes())])
                 lists = pa.ListArray.from_arrays(pa.array(np.concatenate(([0], np.cumsum(np.where(full, bands, 0)))), pa.int32()), pa.array(keys[full].ravel().view(np.int64)))
-                yield pa.RecordBatch.from_arrays([batch.column(0).slice(first, last - first), pa.array(sizes), pa.array(both[0].view(np.int64)), pa.array(both[1].view(np.int64)), lists], ["doc_id", "n_shingles", "c1", "c2", "bands"])
+                yield pa.RecordBatch.from_arrays([batch.column(0).slice(first, last - first), pa.array(sizes), pa.array(both[0].view(np.int64)), pa.array(both[1].view(np.int64)), lists, sketch], ["doc_id", "n_shingles", "c1", "c2", "bands", "sketch"])
 
     return sign
 
 
+def _measure(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    for b in batches:
+        if b.num_rows:
+            one, other = (np.frombuffer(b"".join(b.column(i).to_pylist()), np.uint8).reshape(b.num_rows, -1) for i in (2, 3))
+            yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array((one != other).sum(1).astype(np.int32))], ["hub", "doc_id", "apart"])
+
+
+def _comparer(apart: int) -> Callable[[pa.Table], pa.Table]:
+    def compare(table: pa.Table) -> pa.Table:
+        table = table.combine_chunks()
+        node, at = table["doc_id"].to_numpy(), table["at"].to_numpy()
+        sketch = np.frombuffer(b"".join(table["sketch"].to_pylist()), np.uint8).reshape(len(node), -1)
+        _, label = np.unique(node, return_inverse=True)
+        across, links = at.min() != at.max(), []
+        for s in range(0, len(node), 16):
+            near = (sketch[s : s + 16, None, :] != sketch[None, :, :]).sum(2) <= apart
+            if across:
+                near &= at[s : s + 16, None] != at[None, :]
+            for i, row in enumerate(near, s):
+                others = np.flatnonzero(row & (label != label[i]))
+                for j in others[np.unique(label[others], return_index=True)[1]]:
+                    links.append((node[i], node[j]))
+                    label[label == label[j]] = label[i]
+        pairs = np.array(links, np.int64).reshape(-1, 2)
+        return pa.table({"hub": pa.array(pairs[:, 0], pa.int64()), "doc_id": pa.array(pairs[:, 1], pa.int64())})
+
+    return compare
+
+
+def _candidates(keys: DataFrame, apart: int, close: int) -> DataFrame:
+    """Candidate links of ``doc_id, bands, sketch``: all pairs of a bucket with at most ``apart`` coordinates apart hang together by them.
+
+    A bucket's smallest member is its hub. By the triangle inequality over coordinates, whatever is at most ``apart``
+    from a member ``close`` to the hub is at most ``close + apart`` from the hub: such members are linked to it, close
+    ones then leave, and the others go on with the next hub, unless all of them are linked already. What stays after
+    ``HUBS`` hubs, members unlike each other that share a template, is compared by signatures in blocks: a grid of blocks
+    where a bucket has more than one, so no task holds more than two, and a task gives a forest and never all pairs.
+    A document with several texts is linked by its nearest and leaves by its farthest one.
+    """
+    left, links = keys.select("doc_id", F.explode("bands").alias("key")), None
+    sketches = keys.select("doc_id", "sketch")
+    for _ in range(HUBS):
+        hubs = left.groupBy("key").agg(F.min("doc_id").alias("hub"), F.max("doc_id").alias("top")).where("hub < top").select(unplaced(F.col("key")).alias("k"), "hub")
+        star = cut(left.join(hubs, F.col("key") == F.col("k")).where("doc_id != hub").select("key", "hub", "doc_id").distinct())
+        one = sketches.select(unplaced(F.col("doc_id")).alias("o"), F.col("sketch").alias("one"))
+        both = star.select("hub", "doc_id").distinct().join(one, F.col("hub") == F.col("o")).select(unplaced(F.col("doc_id")).alias("d"), "hub", "one")
+        both = both.join(sketches, F.col("d") == F.col("doc_id")).select("hub", "doc_id", "one", "sketch")
+        seen = both.mapInArrow(_measure, "hub long, doc_id long, apart int").groupBy("hub", "doc_id").agg(F.min("apart").alias("lo"), F.max("apart").alias("hi"))
+        seen = cut(seen.select("hub", "doc_id", (F.col("lo") <= close + apart).alias("met"), (F.col("hi") > close).alias("stays")))
+        found = seen.where("met").select("hub", "doc_id")
+        links = found if links is None else links.unionByName(found)
+        stay = seen.where("stays").select(F.col("hub").alias("h"), F.col("doc_id").alias("d"), "met")
+        stay = cut(star.join(stay, (F.col("hub") == F.col("h")) & (F.col("doc_id") == F.col("d"))).select("doc_id", "key", "met"))
+        open_ = stay.groupBy("key").agg(F.min("met").alias("all"), F.count("*").alias("n")).where("not all and n > 1").select(unplaced(F.col("key")).alias("k"))
+        left = cut(stay.join(open_, F.col("key") == F.col("k")).select("doc_id", "key"))
+        if left.isEmpty():
+            return links.distinct()
+    blocks = left.groupBy("key").agg(F.ceil(F.count("*") / SKETCHES).alias("g")).select(unplaced(F.col("key")).alias("k"), "g")
+    placed = left.join(blocks, F.col("key") == F.col("k")).select("key", "g", unplaced(F.col("doc_id")).alias("d"), F.pmod(F.xxhash64("doc_id", F.lit(2)), F.col("g")).alias("at"))
+    grid = placed.join(sketches, F.col("d") == F.col("doc_id")).select("key", "at", "doc_id", "sketch", F.explode(F.sequence(F.lit(0).cast("long"), F.col("g") - 1)).alias("other"))
+    grid = grid.select("key", "at", "doc_id", "sketch", F.least("at", "other").alias("i"), F.greatest("at", "other").alias("j"))
+    more = grid.groupBy("key", "i", "j").applyInArrow(_comparer(apart), "hub long, doc_id long")
+    return links.unionByName(more).distinct()
+
+
 def linked(sets: np.ndarray, sizes: np.ndarray, label: np.ndarray, num: int, den: int) -> list[tuple[int, int]]:
     """Links among these sets that join different labels: a forest of pairs with den * intersection >= num * union.
 
@@ -147,24 +228,24 @@ def near_duplicates(docs: DataFrame, words: int = 5, similarity: float | Fractio
     with a null ``doc_id`` link with nothing, have a null component and are kept. Repeated rows share one component.
 
     Documents with equal sets form a class and its smallest id stands for it. Classes meet by bands of a circulant
-    MinHash; a bucket joins its members to its smallest one only, never all pairs. The candidate components so found
+    MinHash; a bucket links its members to a few hubs and beyond those by a forest, never all pairs, and only where the
+    signatures, a byte a coordinate, are near enough that the pair or one through it may be a link. The candidate components so found
     are confirmed on full sets: first in blocks against a pivot, then, where a component is still in parts, in a grid
-    of blocks, so that every pair in it meets in some task while no task holds more than two blocks.
+    of blocks, so that every pair in it meets in some task while no task holds more than two blocks. Sets are of 64-bit
+    hashes of shingles; two classes are one if their sizes and two 64-bit sums over the set agree.
     """
     exact = Fraction(similarity).limit_denominator(10_000)
     num, den = exact.numerator, exact.denominator
     bands, rows = bands_for(float(exact))
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    signed = cut(texts.mapInArrow(_signer(words, bands, rows), "doc_id long, n_shingles long, c1 long, c2 long, bands array<long>"))
+    signed = cut(texts.mapInArrow(_signer(words, bands, rows), "doc_id long, n_shingles long, c1 long, c2 long, bands array<long>, sketch binary"))
     usable = signed.where("n_shingles > 0 and doc_id is not null")
     classes = usable.groupBy("c1", "c2", "n_shingles").agg(F.min("doc_id").alias("rep"), F.max("doc_id").alias("top")).where("rep < top")
     classes = cut(classes.select(unplaced(F.col("c1")).alias("k1"), unplaced(F.col("c2")).alias("k2"), F.col("n_shingles").alias("k3"), "rep"))
     same = (F.col("c1") == F.col("k1")) & (F.col("c2") == F.col("k2")) & (F.col("n_shingles") == F.col("k3"))
-    member = signed.join(classes, same, "left").select("doc_id", "n_shingles", F.coalesce("rep", "doc_id").alias("rep"), "bands")
-    keys = cut(member.where("n_shingles > 0 and doc_id = rep").select("doc_id", "n_shingles", "bands").dropDuplicates(["doc_id", "n_shingles", "bands"]))
-    met = keys.select("doc_id", F.explode("bands").alias("key"))
-    hubs = met.groupBy("key").agg(F.min("doc_id").alias("hub"), F.max("doc_id").alias("top")).where("hub < top").select(unplaced(F.col("key")).alias("k"), "hub")
-    candidate = components(met.join(hubs, F.col("key") == F.col("k")).where("doc_id != hub").select("hub", "doc_id").distinct())
+    member = signed.join(classes, same, "left").select("doc_id", "n_shingles", F.coalesce("rep", "doc_id").alias("rep"), "bands", "sketch")
+    keys = cut(member.where("n_shingles > 0 and doc_id = rep").select("doc_id", "bands", "sketch").distinct())
+    candidate = components(_candidates(keys, differing(float(exact), bands * rows), int(CLOSE * bands * rows)))
     sized = candidate.groupBy("component").agg(F.count("*").alias("members")).select(unplaced(F.col("component")).alias("k"), "members")
     placed = candidate.join(sized, F.col("component") == F.col("k")).select("node", "component", "members")
     found = cut(placed.join(texts.where("doc_id is not null"), F.col("node") == F.col("doc_id")).select("node", "component", "members", "text"))

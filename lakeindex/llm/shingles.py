@@ -8,7 +8,6 @@ import numpy as np
 import pyarrow as pa
 
 _U = np.uint64
-_P = 0x9E3779B97F4A7C15 | 1
 _SPACE = np.zeros(256, bool)
 _SPACE[[0x20, *range(0x09, 0x0E)]] = True
 _FOLD = np.arange(256, dtype=np.uint8)
@@ -27,19 +26,17 @@ def mix(x: np.ndarray) -> np.ndarray:
     return x
 
 
-_BYTE = mix(np.arange(1, 257, dtype=_U) * _U(_P))
+_BYTE = mix(np.arange(1, 257, dtype=_U) * _U(0x9E3779B97F4A7C15))
 _PLACE = mix(np.arange(1, 65, dtype=_U) * _U(0xD1B54A32D192ED03)) | _U(1)
-_power: dict[str, np.ndarray] = {}
+_steps = np.zeros(0, _U)
 
 
-def _powers(n: int) -> tuple[np.ndarray, np.ndarray]:
-    if len(_power.get("up", ())) < n:
-        size = max(n, SLICE)
-        for name, base in (("up", _P), ("down", pow(_P, -1, 1 << 64))):
-            steps = np.full(size, base, _U)
-            steps[0] = 1
-            _power[name] = np.multiply.accumulate(steps)
-    return _power["up"][:n], _power["down"][:n]
+def _scattered(n: int) -> np.ndarray:
+    """A pseudo-random word for each of the first ``n`` places in a word."""
+    global _steps
+    if len(_steps) < n:
+        _steps = mix(np.arange(1, max(n, SLICE) + 1, dtype=_U) * _U(0xA0761D6478BD642F))
+    return _steps[:n]
 
 
 def buffers(texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
@@ -66,7 +63,11 @@ def slices(at: np.ndarray) -> Iterator[tuple[int, int]]:
 
 
 def words(data: np.ndarray, at: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Hashes of all words of the documents at these offsets, A-Z folded, and how many each has."""
+    """Hashes of all words of the documents at these offsets, A-Z folded, and how many each has.
+
+    A word's hash adds up a mixed value of each byte and its place. Unlike a polynomial modulo 2^64 it has no known
+    family of colliding strings.
+    """
     raw = data[at[0] : at[-1]]
     ends, n = at - at[0], len(raw)
     if not n:
@@ -82,11 +83,19 @@ def words(data: np.ndarray, at: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     after[:-1] = space[1:]
     start = np.flatnonzero(~space & (before | edge[:-1]))
     stop = np.flatnonzero(~space & (after | edge[1:]))
-    up, down = _powers(n)
-    total = np.cumsum(_BYTE[_FOLD[raw]] * up, dtype=_U)
-    value = total[stop]
-    value[start > 0] -= total[start[start > 0] - 1]
-    hashed = mix(value * down[start] + (stop - start + 1).astype(_U) * _PLACE[-1])
+    if not len(start):
+        return np.zeros(0, _U), np.zeros(len(at) - 1, np.int64)
+    lead, gaps = start[0], np.diff(np.append(start, n))
+    place = np.arange(n - lead)
+    place -= np.repeat(start - lead, gaps)
+    value = _scattered(int(gaps.max()))[place]
+    value += _BYTE[_FOLD[raw[lead:]]]
+    value ^= value >> _U(32)
+    value *= _U(0xD6E8FEB86659FD93)
+    np.cumsum(value, out=value)
+    total = value[stop - lead]
+    total[1:] -= value[start[1:] - lead - 1]
+    hashed = mix(total + (stop - start + 1).astype(_U) * _PLACE[-1])
     return hashed, np.diff(np.searchsorted(start, ends))
 
 

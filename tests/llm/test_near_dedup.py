@@ -3,10 +3,12 @@ from collections import Counter, defaultdict
 from fractions import Fraction
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import functions as F
 
 from lakeindex.llm.common import components
-from lakeindex.llm.near_dedup import BLOCK, bands_for, near_duplicates, signatures
+from lakeindex.llm.near_dedup import BLOCK, CLOSE, _candidates, _signer, bands_for, differing, near_duplicates, signatures
+from lakeindex.llm.shingles import buffers, words
 
 FOLD = {i: i + 32 for i in range(65, 91)}
 
@@ -84,3 +86,50 @@ def test_components_of_a_long_chain(spark):
     edges = spark.range(1, 200).select(F.col("id").alias("a"), (F.col("id") - 1).alias("b")).union(spark.createDataFrame([(500, 501), (7, 7)], "a long, b long"))
     found = {r["node"]: r["component"] for r in components(edges).collect()}
     assert found == {**{i: 0 for i in range(200)}, 500: 500, 501: 500}
+
+
+def unlike(templates=6, each=60, near=5, seed=3):
+    """Texts that share a template's first half with ``each`` others (Jaccard 0.35 to 0.5), a fifth of them in near pairs."""
+    rng, rows = np.random.default_rng(seed), []
+    for t in range(templates):
+        for i in range(each):
+            own = [f"o{t}x{i}y{j}" for j in range(60)]
+            rows.append([f"t{t}w{j}" for j in range(80)] + own)
+            if i % near == 0:
+                rows.append([f"t{t}w{j}" for j in range(80)] + own[:-int(rng.integers(1, 4))])
+    ids = rng.permutation(len(rows)) * 3
+    return [(int(d), " ".join(w)) for d, w in zip(ids, rows, strict=True)]
+
+
+def linked_by_signatures(df, k, sim):
+    bands, rows = bands_for(sim)
+    signed = df.mapInArrow(_signer(k, bands, rows), "doc_id long, n_shingles long, c1 long, c2 long, bands array<long>, sketch binary")
+    return _candidates(signed.select("doc_id", "bands", "sketch"), differing(sim, bands * rows), int(CLOSE * bands * rows))
+
+
+def test_unlike_texts_of_one_bucket_make_no_candidate_component(spark, monkeypatch):
+    for each, block in ((30, 2048), (120, 8)):
+        monkeypatch.setattr("lakeindex.llm.near_dedup.SKETCHES", block)
+        rows = unlike(each=each)
+        df = spark.createDataFrame(rows, "doc_id long, text string")
+        assert result(df, 3, Fraction(4, 5)) == brute(rows, 3, 4, 5)
+        parts = components(linked_by_signatures(df, 3, 0.8)).groupBy("component").count().agg(F.max("count")).first()[0]
+        assert parts <= 8
+
+
+def test_a_pair_at_the_threshold_is_within_the_margin():
+    rng = np.random.default_rng(4)
+    for t, n in ((0.8, 235), (0.85, 234)):
+        most = differing(t, n)
+        assert (1 - t) * n < most < n
+        assert (rng.binomial(n, 1 - t, 1_000_000) > most).sum() <= 2
+    assert differing(1.0, 200) == 0
+
+
+def test_words_of_a_polynomial_collision_differ():
+    bits = [bin(i).count("1") % 2 for i in range(4096)]
+    a, b = ("".join("ab"[x ^ flip] for x in bits) for flip in (0, 1))
+    data, at = buffers(pa.array([a, "x " + a, b, "", " ", "A" + a[1:].upper()]))
+    hashed, count = words(data, at)
+    assert count.tolist() == [1, 2, 1, 0, 0, 1]
+    assert hashed[0] == hashed[2] != hashed[3] and hashed[4] == hashed[0]
