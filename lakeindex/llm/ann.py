@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import math
+import pickle
 from collections.abc import Callable, Iterator
 from dataclasses import dataclass
 
@@ -15,8 +17,10 @@ from lakeindex.llm.common import cut
 
 #: Vectors that the partitions are learned from, neighbours in their graph, partitions, and rows a search task holds.
 SAMPLE, DEGREE, PARTITIONS, SLICE = 8192, 10, 32, 8192
-#: Recall that the routed partitions must reach on held-out vectors of the sample.
-RECALL = 0.97
+#: Rows beyond which a partition is parted again, by a sample and a classifier of its own.
+LEAF = 16 * SLICE
+#: Recall that the routed partitions of all levels must reach on held-out vectors of the samples; queries it is measured on.
+RECALL, MEASURED = 0.97, 256
 
 
 def _nearest(base: np.ndarray, query: np.ndarray, k: int, skip_self: bool) -> np.ndarray:
@@ -154,27 +158,106 @@ def _assigner(router: Router) -> Callable[[Iterator[pa.RecordBatch]], Iterator[p
     def assign(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             if b.num_rows:
-                home = router.scores(_matrix(b.column(1))).argmax(1).astype(np.int32)
+                home = router.scores(_matrix(b.column(1))).argmax(1).astype(np.int64) + 1
                 yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(home)], ["vec_id", "v", "home"])
 
     return assign
 
 
+def _probes(router: Router, q: np.ndarray, held: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray]:
+    """Places of the queries and the partitions each goes to: the router's most probable, or more until they hold ``k`` others."""
+    order = np.argsort(-router.scores(q), axis=1, kind="stable")
+    enough = (np.cumsum(held[order], axis=1) < k + 1).sum(1) + 1
+    width = np.minimum(np.maximum(router.probes, enough), order.shape[1])
+    return np.repeat(np.arange(len(q)), width), np.concatenate([o[:w] for o, w in zip(order, width, strict=True)]).astype(np.int64)
+
+
 def _prober(router: Router, held: np.ndarray, k: int) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
     def probe(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            if not b.num_rows:
-                continue
-            order = np.argsort(-router.scores(_matrix(b.column(1))), axis=1, kind="stable")
-            enough = (np.cumsum(held[order], axis=1) < k + 1).sum(1) + 1
-            width = np.minimum(np.maximum(router.probes, enough), order.shape[1])
-            take = np.repeat(np.arange(b.num_rows), width)
-            home = np.concatenate([o[:w] for o, w in zip(order, width, strict=True)]).astype(np.int32)
-            yield pa.RecordBatch.from_arrays([b.column(0).take(pa.array(take)), b.column(1).take(pa.array(take)), pa.array(home)], ["query_id", "q", "home"])
+            if b.num_rows:
+                take, home = _probes(router, _matrix(b.column(1)), held, k)
+                yield pa.RecordBatch.from_arrays([b.column(0).take(pa.array(take)), b.column(1).take(pa.array(take)), pa.array(home + 1)], ["query_id", "q", "home"])
+
+    return probe
+
+
+def _learner(partitions: int, k: int, recall: float) -> Callable[[pa.Table], pa.Table]:
+    def fit(sample: pa.Table) -> pa.Table:
+        sample = sample.sort_by([("hash", "ascending"), ("vec_id", "ascending")]).slice(0, SAMPLE)
+        return pa.table({"home": sample["home"].slice(0, 1), "model": pa.array([pickle.dumps(learn(_matrix(sample["v"]), partitions, k, recall))])})
+
+    return fit
+
+
+def _reassigner(partitions: int) -> Callable[[pa.Table, pa.Table], pa.Table]:
+    def assign(rows: pa.Table, models: pa.Table) -> pa.Table:
+        if not rows.num_rows:
+            return pa.table({"vec_id": pa.array([], pa.int64()), "v": pa.array([], pa.list_(pa.float64())), "home": pa.array([], pa.int64())})
+        part = pickle.loads(models["model"][0].as_py()).scores(_matrix(rows["v"])).argmax(1)
+        return pa.table({"vec_id": rows["vec_id"], "v": rows["v"], "home": pa.array(rows["home"].to_numpy() * (partitions + 1) + part + 1)})
+
+    return assign
+
+
+def _reprober(partitions: int, k: int) -> Callable[[pa.Table, pa.Table], pa.Table]:
+    def probe(queries: pa.Table, models: pa.Table) -> pa.Table:
+        if not queries.num_rows:
+            return pa.table({"query_id": pa.array([], pa.int64()), "q": pa.array([], pa.list_(pa.float64())), "home": pa.array([], pa.int64())})
+        router, held = pickle.loads(models["model"][0].as_py()), np.zeros(partitions, np.int64)
+        for child in models["held"][0].as_py():
+            held[(child["home"] - 1) % (partitions + 1)] = child["rows"]
+        take, part = _probes(router, _matrix(queries["q"]), held[: router.w2.shape[1]], k)
+        home = queries["home"].to_numpy()[take] * (partitions + 1) + part + 1
+        return pa.table({"query_id": queries["query_id"].take(pa.array(take)), "q": queries["q"].take(pa.array(take)), "home": pa.array(home)})
 
     return probe
 
 
+def _sliced(rows: DataFrame, sizes: DataFrame, by: str) -> DataFrame:
+    """``rows`` of the homes in ``sizes``, with the slice of its home that each falls in."""
+    h = sizes.select(F.col("home").alias("h"), F.ceil(F.col("rows") / SLICE).alias("slices"))
+    return rows.join(h, F.col("home") == F.col("h")).withColumn("slice", F.pmod(F.xxhash64(by), F.col("slices"))).drop("h", "slices")
+
+
+def _spread(per_home: DataFrame, sizes: DataFrame) -> DataFrame:
+    """Each row of ``per_home`` once for every slice of its home."""
+    h = sizes.select(F.col("home").alias("h"), F.ceil(F.col("rows") / SLICE).alias("slices"))
+    return per_home.join(h, F.col("home") == F.col("h")).withColumn("slice", F.explode(F.sequence(F.lit(0).cast("long"), F.col("slices") - 1))).drop("h", "slices")
+
+
+def _sizes(homes: DataFrame) -> DataFrame:
+    return cut(homes.groupBy("home").agg(F.count("*").alias("rows")))
+
+
+def _split(homes: DataFrame, asked: DataFrame, sizes: DataFrame, partitions: int, k: int, recall: float, leaf: int) -> tuple[DataFrame, DataFrame, DataFrame]:
+    """One level more for the homes of over ``leaf`` rows: each learns its partitions, its rows and queries go on to those.
+
+    Rows and queries meet their home's classifier slice by slice, so neither a large home nor the number of
+    classifiers, which grows with the rows, is held by one task, broadcast or sent to the driver.
+    """
+    large = cut(sizes.where(F.col("rows") > leaf))
+    share = large.select(F.col("home").alias("h"), (2.0 * SAMPLE / F.col("rows")).alias("share"))
+    hashed = homes.withColumn("hash", F.xxhash64("vec_id", "v")).join(share, F.col("home") == F.col("h"))
+    sample = hashed.where(F.pmod("hash", F.lit(1 << 30)) < F.col("share") * (1 << 30)).select("home", "hash", "vec_id", "v").distinct()
+    models = cut(sample.groupBy("home").applyInArrow(_learner(partitions, k, recall), "home long, model binary"))
+    large = cut(large.join(models.select("home"), "home"))
+    moved = _sliced(homes, large, "vec_id").groupBy("home", "slice").cogroup(_spread(models, large).groupBy("home", "slice"))
+    small = sizes.join(large.select("home"), "home", "left_anti").select(F.col("home").alias("h"))
+    moved = moved.applyInArrow(_reassigner(partitions), "vec_id long, v array<double>, home long")
+    rest = homes.join(small, F.col("home") == F.col("h")).drop("h")
+    moved = cut(moved)
+    fresh = _sizes(moved)
+    parent = F.floor((F.col("home") - 1) / (partitions + 1)).cast("long")
+    held = fresh.groupBy(parent.alias("h")).agg(F.collect_list(F.struct("home", "rows")).alias("held"))
+    routed = _spread(models.join(held, F.col("home") == F.col("h")).drop("h"), large)
+    gone = _sliced(asked, large, "query_id").groupBy("home", "slice").cogroup(routed.groupBy("home", "slice"))
+    gone = gone.applyInArrow(_reprober(partitions, k), "query_id long, q array<double>, home long")
+    still = asked.join(small, F.col("home") == F.col("h")).drop("h")
+    kept = sizes.join(small, F.col("home") == F.col("h")).drop("h")
+    return moved.unionByName(rest), cut(gone.unionByName(still)), cut(fresh.unionByName(kept))
+
+
 def _searcher(k: int) -> Callable[[pa.Table, pa.Table], pa.Table]:
     empty = pa.table({"query_id": pa.array([], pa.int64()), "vec_id": pa.array([], pa.int64()), "score": pa.array([], pa.float64())})
 
@@ -206,7 +289,7 @@ def valid(c: Column) -> Column:
     return c.isNotNull() & F.coalesce(~bad, F.lit(False)) & F.exists(c, lambda x: x != 0)
 
 
-def nearest(vectors: DataFrame, queries: Column, k: int = 10, vector: str = "embedding", partitions: int = PARTITIONS) -> DataFrame:
+def nearest(vectors: DataFrame, queries: Column, k: int = 10, vector: str = "embedding", partitions: int = PARTITIONS, leaf: int = LEAF) -> DataFrame:
     """Each query's ``k`` nearest rows by Euclidean distance: ``query_id, rank, vec_id, score``.
 
     ``vectors`` has ``vec_id`` and a vector column; ``queries`` tells which rows are queries. All other rows are
@@ -215,8 +298,9 @@ def nearest(vectors: DataFrame, queries: Column, k: int = 10, vector: str = "emb
     Ties go to the smaller id. Distances are exact, in double precision. With fewer than ``k`` candidates all of them
     are found, for a query goes on to further partitions until they hold enough. Empty input gives no rows.
 
-    The partitions are learned on the ``SAMPLE`` rows with the smallest hashes; every row is indexed. Partitions are
-    searched in slices of about ``SLICE`` rows, so a partition that a third of all rows fall in is many tasks, and each
+    The partitions are learned on the ``SAMPLE`` rows with the smallest hashes; every row is indexed. Partitions of over
+    ``leaf`` rows are parted again in the same way, each by a sample of its own, as many times as the number of rows
+    asks for, so what a query searches does not grow with the rows but for the probes of each level. Partitions are searched in slices of about ``SLICE`` rows, so a partition that a third of all rows fall in is many tasks, and each
     slice gives ``k`` rows for a query.
     """
     spark = vectors.sparkSession
@@ -227,14 +311,43 @@ def nearest(vectors: DataFrame, queries: Column, k: int = 10, vector: str = "emb
         return spark.createDataFrame([], schema)
     rows = rows.where(F.size("v") == widths["w"])
     sample = rows.orderBy(F.xxhash64("vec_id"), "vec_id").limit(SAMPLE).select("v").toArrow()
-    router = learn(_matrix(sample["v"]), partitions, k)
-    homes = cut(rows.select("vec_id", "v").mapInArrow(_assigner(router), "vec_id long, v array<double>, home int"))
-    counts = {r["home"]: r["count"] for r in homes.groupBy("home").count().collect()}
-    held = np.array([counts.get(p, 0) for p in range(router.w2.shape[1])])
-    cut_up = F.create_map(*[F.lit(x) for p, n in counts.items() for x in (p, -(-n // SLICE))])
-    probes = rows.where("is_query").select("vec_id", "v").mapInArrow(_prober(router, held, k), "query_id long, q array<double>, home int")
-    asked = probes.where(F.element_at(cut_up, F.col("home")).isNotNull()).select("query_id", "q", "home", F.explode(F.sequence(F.lit(0), F.element_at(cut_up, F.col("home")) - 1)).alias("slice"))
-    index = homes.select("vec_id", "v", "home", F.pmod(F.xxhash64("vec_id"), F.element_at(cut_up, F.col("home"))).cast("int").alias("slice"))
-    found = asked.groupBy("home", "slice").cogroup(index.groupBy("home", "slice")).applyInArrow(_searcher(k), "query_id long, vec_id long, score double")
+    levels = 1 + math.ceil(math.log(max(1.0, 2 * widths["count"] / (partitions * leaf)), max(partitions, 2)))
+    recall = RECALL ** (1 / levels)
+    router = learn(_matrix(sample["v"]), partitions, k, recall)
+    homes = cut(rows.select("vec_id", "v").mapInArrow(_assigner(router), "vec_id long, v array<double>, home long"))
+    sizes = _sizes(homes)
+    held = np.zeros(router.w2.shape[1], np.int64)
+    for r in sizes.collect():
+        held[r["home"] - 1] = r["rows"]
+    asked = rows.where("is_query").select("vec_id", "v").mapInArrow(_prober(router, held, k), "query_id long, q array<double>, home long")
+    for _ in range(levels - 1):
+        homes, asked, sizes = _split(homes, asked, sizes, partitions, k, recall, leaf)
+    index = _sliced(homes, sizes, "vec_id").groupBy("home", "slice")
+    found = _spread(asked, sizes).groupBy("home", "slice").cogroup(index).applyInArrow(_searcher(k), "query_id long, vec_id long, score double")
     rank = F.row_number().over(Window.partitionBy("query_id").orderBy("score", "vec_id"))
     return found.withColumn("rank", rank).where(F.col("rank") <= k).select("query_id", F.col("rank").cast("int"), "vec_id", "score")
+
+
+def recall(found: DataFrame, vectors: DataFrame, queries: Column, k: int = 10, vector: str = "embedding", measured: int = MEASURED) -> float:
+    """The share of the true neighbours of ``measured`` queries, those with the smallest hashes, that ``found`` holds.
+
+    The true ones come from all rows, batch by batch, each of which gives ``k`` rows for a query. Without queries or candidates it is 1.
+    """
+    rows = vectors.select(F.col("vec_id").cast("long").alias("vec_id"), F.col(vector).cast("array<double>").alias("v"), queries.alias("is_query")).where(F.col("vec_id").isNotNull() & valid(F.col("v")))
+    widths = rows.groupBy(F.size("v").alias("w")).count().orderBy(F.desc("count"), "w").first()
+    if widths is None:
+        return 1.0
+    rows = rows.where(F.size("v") == widths["w"])
+    asked = rows.where("is_query").orderBy(F.xxhash64("vec_id"), "vec_id").limit(measured).select(F.col("vec_id").alias("query_id"), F.col("v").alias("q")).toArrow()
+    search = _searcher(k)
+
+    def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            yield from search(asked, pa.Table.from_batches([b])).to_batches()
+
+    near = rows.select("vec_id", "v").mapInArrow(scan, "query_id long, vec_id long, score double")
+    rank = F.row_number().over(Window.partitionBy("query_id").orderBy("score", "vec_id"))
+    true = near.withColumn("rank", rank).where(F.col("rank") <= k).select("query_id", "vec_id")
+    hit = found.select("query_id", "vec_id").distinct().withColumn("hit", F.lit(1))
+    share = true.join(hit, ["query_id", "vec_id"], "left").agg(F.count("hit").alias("n"), F.count("*").alias("all")).first()
+    return share["n"] / share["all"] if share["all"] else 1.0

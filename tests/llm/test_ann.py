@@ -36,6 +36,40 @@ def test_recall(spark):
             assert abs(s - np.sqrt(((np.array(truth[i], float) - np.array(truth[q], float)) ** 2).sum())) < 1e-12
 
 
+def test_large_partitions_are_parted_again(spark, monkeypatch):
+    df = spark.read.parquet("/root/testdata/sf0.1/embeddings.parquet")
+    split, sizes = ann._split, []
+
+    def watched(*args):
+        out = split(*args)
+        sizes.append(sorted(r["rows"] for r in out[2].collect()))
+        return out
+
+    monkeypatch.setattr(ann, "_split", watched)
+    monkeypatch.setattr(ann, "SLICE", 128)
+    near = ann.nearest(df, F.col("vec_id") % 100 == 0, partitions=6, leaf=300)
+    rows = near.collect()
+    assert sizes and all(sum(s) == df.count() for s in sizes) and len(sizes[-1]) > 12
+    asked = df.where("vec_id % 100 = 0").count()
+    assert len(rows) == 10 * asked and len({(r["query_id"], r["vec_id"]) for r in rows}) == len(rows)
+    assert ann.recall(spark.createDataFrame(rows), df, F.col("vec_id") % 100 == 0) >= 0.9
+
+
+def test_recall_counts_what_is_missing(spark):
+    rows = [(i, [float(i), 1.0]) for i in range(30)]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<float>")
+    near = ann.nearest(df, F.col("vec_id") == 0, 4)
+    assert ann.recall(near, df, F.col("vec_id") == 0, 4) == 1
+    assert ann.recall(near.where("rank <= 3"), df, F.col("vec_id") == 0, 4) == 0.75
+    assert ann.recall(near, df.limit(0), F.col("vec_id") == 0, 4) == 1
+
+
+def test_one_vector_alone_is_never_parted(spark):
+    rows = [(i, [0.5, 0.5, 0.1]) for i in range(900)]
+    got = found(spark.createDataFrame(rows, "vec_id long, embedding array<float>"), partitions=4, leaf=100)
+    assert got == {q: [(i, 0.0) for i in range(11) if i != q][:10] for q in range(0, 900, 100)}
+
+
 def test_partitions_are_balanced(spark):
     x = np.random.default_rng(1).normal(size=(2000, 8)) + np.repeat(np.eye(8) * 6, 250, axis=0)
     graph = ann._nearest(x, x, 10, True)
