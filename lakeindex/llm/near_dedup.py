@@ -18,9 +18,9 @@ from lakeindex.llm.shingles import _U, buffers, mix, shingle_sets, slices
 COORDINATES, MISS = 256, 1e-8
 #: Members of a candidate component that a task compares with its pivot.
 BLOCK = 64
-#: Share of the coordinates in which a member that leaves a bucket may differ from its hub, how many hubs a bucket takes,
-#: and signatures that a task compares with each other, or with as many, after that.
-CLOSE, HUBS, SKETCHES = 0.07, 3, 2048
+#: Share of the coordinates in which a member that leaves a bucket may differ from its hub, and signatures of those that
+#: stay that a task compares with each other, or with as many.
+CLOSE, SKETCHES = 0.07, 2048
 _V = np.uint32
 
 
@@ -129,30 +129,26 @@ def _candidates(keys: DataFrame, apart: int, close: int) -> DataFrame:
     """Candidate links of ``doc_id, bands, sketch``: all pairs of a bucket with at most ``apart`` coordinates apart hang together by them.
 
     A bucket's smallest member is its hub. By the triangle inequality over coordinates, whatever is at most ``apart``
-    from a member ``close`` to the hub is at most ``close + apart`` from the hub: such members are linked to it, close
-    ones then leave, and the others go on with the next hub, unless all of them are linked already. What stays after
-    ``HUBS`` hubs, members unlike each other that share a template, is compared by signatures in blocks: a grid of blocks
-    where a bucket has more than one, so no task holds more than two, and a task gives a forest and never all pairs.
-    A document with several texts is linked by its nearest and leaves by its farthest one.
+    from a member ``close`` to the hub is at most ``close + apart`` from the hub: such members are linked to it and close
+    ones leave. Those that stay, unless all of them are linked already, are members unlike each other that share a template:
+    they are compared by signatures in blocks, a grid of blocks where a bucket has more than one, so no task holds more
+    than two, and a task gives a forest and never all pairs. A document with several texts is linked by its nearest and
+    leaves by its farthest one.
     """
-    left, links = keys.select("doc_id", F.explode("bands").alias("key")), None
     sketches = keys.select("doc_id", "sketch")
-    for _ in range(HUBS):
-        hubs = left.groupBy("key").agg(F.min("doc_id").alias("hub"), F.max("doc_id").alias("top")).where("hub < top").select(unplaced(F.col("key")).alias("k"), "hub")
-        star = cut(left.join(hubs, F.col("key") == F.col("k")).where("doc_id != hub").select("key", "hub", "doc_id").distinct())
-        one = sketches.select(unplaced(F.col("doc_id")).alias("o"), F.col("sketch").alias("one"))
-        both = star.select("hub", "doc_id").distinct().join(one, F.col("hub") == F.col("o")).select(unplaced(F.col("doc_id")).alias("d"), "hub", "one")
-        both = both.join(sketches, F.col("d") == F.col("doc_id")).select("hub", "doc_id", "one", "sketch")
-        seen = both.mapInArrow(_measure, "hub long, doc_id long, apart int").groupBy("hub", "doc_id").agg(F.min("apart").alias("lo"), F.max("apart").alias("hi"))
-        seen = cut(seen.select("hub", "doc_id", (F.col("lo") <= close + apart).alias("met"), (F.col("hi") > close).alias("stays")))
-        found = seen.where("met").select("hub", "doc_id")
-        links = found if links is None else links.unionByName(found)
-        stay = seen.where("stays").select(F.col("hub").alias("h"), F.col("doc_id").alias("d"), "met")
-        stay = cut(star.join(stay, (F.col("hub") == F.col("h")) & (F.col("doc_id") == F.col("d"))).select("doc_id", "key", "met"))
-        open_ = stay.groupBy("key").agg(F.min("met").alias("all"), F.count("*").alias("n")).where("not all and n > 1").select(unplaced(F.col("key")).alias("k"))
-        left = cut(stay.join(open_, F.col("key") == F.col("k")).select("doc_id", "key"))
-        if left.isEmpty():
-            return links.distinct()
+    met = keys.select("doc_id", F.explode("bands").alias("key"))
+    hubs = met.groupBy("key").agg(F.min("doc_id").alias("hub"), F.max("doc_id").alias("top")).where("hub < top").select(unplaced(F.col("key")).alias("k"), "hub")
+    star = cut(met.join(hubs, F.col("key") == F.col("k")).where("doc_id != hub").select("key", "hub", "doc_id").distinct())
+    one = sketches.select(unplaced(F.col("doc_id")).alias("o"), F.col("sketch").alias("one"))
+    both = star.select("hub", "doc_id").distinct().join(one, F.col("hub") == F.col("o")).select(unplaced(F.col("doc_id")).alias("d"), "hub", "one")
+    both = both.join(sketches, F.col("d") == F.col("doc_id")).select("hub", "doc_id", "one", "sketch")
+    seen = both.mapInArrow(_measure, "hub long, doc_id long, apart int").groupBy("hub", "doc_id").agg(F.min("apart").alias("lo"), F.max("apart").alias("hi"))
+    seen = cut(seen.select("hub", "doc_id", (F.col("lo") <= close + apart).alias("met"), (F.col("hi") > close).alias("stays")))
+    links = seen.where("met").select("hub", "doc_id")
+    stay = seen.where("stays").select(F.col("hub").alias("h"), F.col("doc_id").alias("d"), "met")
+    stay = star.join(stay, (F.col("hub") == F.col("h")) & (F.col("doc_id") == F.col("d"))).select("doc_id", "key", "met")
+    open_ = stay.groupBy("key").agg(F.min("met").alias("all"), F.count("*").alias("n")).where("not all and n > 1").select(unplaced(F.col("key")).alias("k"))
+    left = cut(stay.join(open_, F.col("key") == F.col("k")).select("doc_id", "key"))
     blocks = left.groupBy("key").agg(F.ceil(F.count("*") / SKETCHES).alias("g")).select(unplaced(F.col("key")).alias("k"), "g")
     placed = left.join(blocks, F.col("key") == F.col("k")).select("key", "g", unplaced(F.col("doc_id")).alias("d"), F.pmod(F.xxhash64("doc_id", F.lit(2)), F.col("g")).alias("at"))
     grid = placed.join(sketches, F.col("d") == F.col("doc_id")).select("key", "at", "doc_id", "sketch", F.explode(F.sequence(F.lit(0).cast("long"), F.col("g") - 1)).alias("other"))
@@ -228,7 +224,7 @@ def near_duplicates(docs: DataFrame, words: int = 5, similarity: float | Fractio
     with a null ``doc_id`` link with nothing, have a null component and are kept. Repeated rows share one component.
 
     Documents with equal sets form a class and its smallest id stands for it. Classes meet by bands of a circulant
-    MinHash; a bucket links its members to a few hubs and beyond those by a forest, never all pairs, and only where the
+    MinHash; a bucket links its members to its smallest one and the rest by a forest, never all pairs, and only where the
     signatures, a byte a coordinate, are near enough that the pair or one through it may be a link. The candidate components so found
     are confirmed on full sets: first in blocks against a pivot, then, where a component is still in parts, in a grid
     of blocks, so that every pair in it meets in some task while no task holds more than two blocks. Sets are of 64-bit
