@@ -50,7 +50,7 @@ def near(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """
     key = F.when(F.col("doc_id").isNotNull(), F.xxhash64(F.col("doc_id"), F.col("text")))
     named = docs.withColumn("_row", key)
-    found = near_duplicates(named.select(F.col("_row").alias("doc_id"), "text"), words=5, similarity=Fraction(8, 10)).where("component_id is not null and n_shingles > 0")
+    found = near_duplicates(named.select(F.col("_row").alias("doc_id"), "text"), words=5, similarity=Fraction(8, 10), screened=False).where("component_id is not null and n_shingles > 0")
     names = named.where("_row is not null").select(F.col("_row").alias("r"), "doc_id").distinct()
     members = found.select(F.col("doc_id").alias("m"), "component_id").distinct().join(names, F.col("m") == F.col("r"))
     least = members.groupBy("component_id").agg(F.min(F.struct("doc_id", "r")).alias("x"))

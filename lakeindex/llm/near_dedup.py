@@ -125,6 +125,13 @@ def _comparer(apart: int) -> Callable[[pa.Table], pa.Table]:
     return compare
 
 
+def _hubs(keys: DataFrame) -> DataFrame:
+    """``key, hub, doc_id``: each bucket's members beside its smallest one."""
+    met = keys.select("doc_id", F.explode("bands").alias("key"))
+    hubs = met.groupBy("key").agg(F.min("doc_id").alias("hub"), F.max("doc_id").alias("top")).where("hub < top").select(unplaced(F.col("key")).alias("k"), "hub")
+    return met.join(hubs, F.col("key") == F.col("k")).where("doc_id != hub").select("key", "hub", "doc_id")
+
+
 def _candidates(keys: DataFrame, apart: int, close: int) -> DataFrame:
     """Candidate links of ``doc_id, bands, sketch``: all pairs of a bucket with at most ``apart`` coordinates apart hang together by them.
 
@@ -136,9 +143,7 @@ def _candidates(keys: DataFrame, apart: int, close: int) -> DataFrame:
     leaves by its farthest one.
     """
     sketches = keys.select("doc_id", "sketch")
-    met = keys.select("doc_id", F.explode("bands").alias("key"))
-    hubs = met.groupBy("key").agg(F.min("doc_id").alias("hub"), F.max("doc_id").alias("top")).where("hub < top").select(unplaced(F.col("key")).alias("k"), "hub")
-    star = cut(met.join(hubs, F.col("key") == F.col("k")).where("doc_id != hub").select("key", "hub", "doc_id").distinct())
+    star = cut(_hubs(keys).distinct())
     one = sketches.select(unplaced(F.col("doc_id")).alias("o"), F.col("sketch").alias("one"))
     both = star.select("hub", "doc_id").distinct().join(one, F.col("hub") == F.col("o")).select(unplaced(F.col("doc_id")).alias("d"), "hub", "one")
     both = both.join(sketches, F.col("d") == F.col("doc_id")).select("hub", "doc_id", "one", "sketch")
@@ -215,7 +220,7 @@ def _linker(size: int, num: int, den: int) -> Callable[[pa.Table], pa.Table]:
     return link
 
 
-def near_duplicates(docs: DataFrame, words: int = 5, similarity: float | Fraction = 0.8) -> DataFrame:
+def near_duplicates(docs: DataFrame, words: int = 5, similarity: float | Fraction = 0.8, screened: bool = True) -> DataFrame:
     """Components of documents whose word-shingle sets have a Jaccard similarity of ``similarity`` or more.
 
     ``docs`` has ``doc_id`` and ``text``; other columns are ignored. Returns ``doc_id, n_shingles, component_id, kept``,
@@ -227,21 +232,23 @@ def near_duplicates(docs: DataFrame, words: int = 5, similarity: float | Fractio
     MinHash; a bucket links its members to its smallest one and the rest by a forest, never all pairs, and only where the
     signatures, a byte a coordinate, are near enough that the pair or one through it may be a link. The candidate components so found
     are confirmed on full sets: first in blocks against a pivot, then, where a component is still in parts, in a grid
-    of blocks, so that every pair in it meets in some task while no task holds more than two blocks. Sets are of 64-bit
+    of blocks (without ``screened`` buckets link to their smallest member whatever the signatures say: fewer jobs and less
+    memory, the same result, but larger components to confirm), so that every pair in it meets in some task while no task holds more than two blocks. Sets are of 64-bit
     hashes of shingles; two classes are one if their sizes and two 64-bit sums over the set agree.
     """
     exact = Fraction(similarity).limit_denominator(10_000)
     num, den = exact.numerator, exact.denominator
     bands, rows = bands_for(float(exact))
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    signed = cut(texts.mapInArrow(_signer(words, bands, rows), "doc_id long, n_shingles long, c1 long, c2 long, bands array<long>, sketch binary"))
+    signed = cut(texts.mapInArrow(_signer(words, bands, rows), "doc_id long, n_shingles long, c1 long, c2 long, bands array<long>, sketch binary").drop(*[] if screened else ["sketch"]))
     usable = signed.where("n_shingles > 0 and doc_id is not null")
+    sketch = ["sketch"] if screened else []
     classes = usable.groupBy("c1", "c2", "n_shingles").agg(F.min("doc_id").alias("rep"), F.max("doc_id").alias("top")).where("rep < top")
     classes = cut(classes.select(unplaced(F.col("c1")).alias("k1"), unplaced(F.col("c2")).alias("k2"), F.col("n_shingles").alias("k3"), "rep"))
     same = (F.col("c1") == F.col("k1")) & (F.col("c2") == F.col("k2")) & (F.col("n_shingles") == F.col("k3"))
-    member = signed.join(classes, same, "left").select("doc_id", "n_shingles", F.coalesce("rep", "doc_id").alias("rep"), "bands", "sketch")
-    keys = cut(member.where("n_shingles > 0 and doc_id = rep").select("doc_id", "bands", "sketch").distinct())
-    candidate = components(_candidates(keys, differing(float(exact), bands * rows), int(CLOSE * bands * rows)))
+    member = signed.join(classes, same, "left").select("doc_id", "n_shingles", F.coalesce("rep", "doc_id").alias("rep"), "bands", *sketch)
+    keys = cut(member.where("n_shingles > 0 and doc_id = rep").select("doc_id", "bands", *sketch).distinct())
+    candidate = components(_candidates(keys, differing(float(exact), bands * rows), int(CLOSE * bands * rows)) if screened else _hubs(keys).select("hub", "doc_id").distinct())
     sized = candidate.groupBy("component").agg(F.count("*").alias("members")).select(unplaced(F.col("component")).alias("k"), "members")
     placed = candidate.join(sized, F.col("component") == F.col("k")).select("node", "component", "members")
     found = cut(placed.join(texts.where("doc_id is not null"), F.col("node") == F.col("doc_id")).select("node", "component", "members", "text"))

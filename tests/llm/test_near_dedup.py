@@ -40,8 +40,8 @@ def brute(rows, k, num, den):
     return Counter((d, len(sets[i]), None if d is None else root(d), d is None or root(d) == d) for i, (d, _) in enumerate(rows))
 
 
-def result(df, k, sim):
-    return Counter(tuple(r) for r in near_duplicates(df, k, sim).collect())
+def result(df, k, sim, **kw):
+    return Counter(tuple(r) for r in near_duplicates(df, k, sim, **kw).collect())
 
 
 def test_whole_table_equals_brute_force(documents):
@@ -51,7 +51,8 @@ def test_whole_table_equals_brute_force(documents):
 
 def test_odd_rows(odd, nothing):
     rows = [tuple(r) for r in odd.select("doc_id", "text").collect()]
-    assert result(odd, 5, Fraction(4, 5)) == brute(rows, 5, 4, 5)
+    for screened in (True, False):
+        assert result(odd, 5, Fraction(4, 5), screened=screened) == brute(rows, 5, 4, 5)
     assert near_duplicates(nothing).count() == 0
 
 
