@@ -6,12 +6,17 @@ import atexit
 import contextlib
 import tempfile
 import uuid
+from collections.abc import Iterator
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 #: ``[^\x20\x09-\x0D]+``: a word is a run of anything but ASCII white space.
 WHITE_WORD = r"[^\x20\x09-\x0D]+"
+#: Edges of a graph whose components one task finds; larger graphs go by rounds.
+LOCAL = 1 << 18
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 
 
@@ -72,18 +77,40 @@ def _facts(edges: DataFrame) -> tuple:
     return row["n"], row["h"]
 
 
+def _united(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """``node, component`` of all edges of these batches."""
+    parts = [np.stack([b.column(i).to_numpy() for i in (0, 1)]) for b in batches if b.num_rows]
+    if not parts:
+        return
+    nodes, place = np.unique(np.concatenate(parts, 1), return_inverse=True)
+    a, b = place.reshape(2, -1)
+    root = np.arange(len(nodes))
+    while len(a):
+        low, high = np.minimum(root[a], root[b]), np.maximum(root[a], root[b])
+        apart = low < high
+        a, b = a[apart], b[apart]
+        np.minimum.at(root, high[apart], low[apart])
+        while ((above := root[root]) != root).any():
+            root = above
+    yield pa.RecordBatch.from_arrays([pa.array(nodes), pa.array(nodes[root])], ["node", "component"])
+
+
 def components(edges: DataFrame) -> DataFrame:
     """Connected components of an undirected graph given as two long columns.
 
-    Alternates two star contractions: each node's larger neighbours are hung on its smallest neighbour, then its
-    smaller ones are. Every round is a minimum by key and a join on that key, so no component is ever gathered in a
-    task, and hot nodes are split by adaptive execution. Rounds grow with the logarithm of the graph's diameter.
+    At most ``LOCAL`` edges are united in one task: by rounds they take hundreds of stages with a task a partition each,
+    and the driver keeps a record of every one. A larger graph alternates two star contractions: each node's larger
+    neighbours are hung on its smallest neighbour, then its smaller ones are. Every round is a minimum by key and a join on
+    that key, so no component of a larger graph is ever gathered in a task, and hot nodes are split by adaptive execution. Rounds
+    grow with the logarithm of the graph's diameter.
     Null ends and loops are ignored. Returns ``node``, ``component`` (its smallest node); isolated nodes are absent.
     """
     a, b = (F.col(c) for c in edges.columns[:2])
     now = edges.where(a.isNotNull() & b.isNotNull() & (a != b)).select(F.greatest(a, b).alias("u"), F.least(a, b).alias("v")).distinct()
     now, seen = cut(now), None
     while (facts := _facts(now)) != seen and facts[0]:
+        if seen is None and facts[0] <= LOCAL:
+            return cut(now.coalesce(1).mapInArrow(_united, "node long, component long"))
         seen = facts
         both = now.select("u", "v").unionByName(now.select(F.col("v").alias("u"), F.col("u").alias("v")))
         least = both.groupBy("u").agg(F.min("v").alias("m")).select(unplaced(F.col("u")).alias("k"), F.least("u", "m").alias("m"))
