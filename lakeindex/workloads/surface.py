@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 from lakeindex.config import IndexConfig
 from lakeindex.plans.session import rewrite
 from lakeindex.workloads.lab import chunks, fresh, lab, tables
-from lakeindex.workloads.mechanics import _drain, _file_stream, query, values
+from lakeindex.workloads.mechanics import _drain, _file_stream, query, settings, values
 
 # --- sources and sinks ------------------------------------------------------------------------------------------
 
@@ -128,10 +128,18 @@ def _to_files(spark, df, path):
     "SELECT user_id, count(*) AS sessions FROM (SELECT user_id, ts, lag(ts) OVER (PARTITION BY user_id ORDER BY ts) AS p FROM events) x WHERE p IS NULL OR ts > p + INTERVAL 1 HOUR GROUP BY user_id",
 )
 def st_session(spark, sf_dir):
-    """Sessions that end after an hour without an event."""
+    """Sessions that end after an hour without an event, appended to files by the executors as they close; open ones are kept out of the heap.
+
+    The watermark stays as far behind as the events span, so that files may come in any order. A last event, far enough ahead, closes all others.
+    """
     path, s = _file_stream(spark, sf_dir, ["user_id"])
-    found = s.groupBy("user_id", F.session_window("at", "1 hour")).agg(F.count("*").alias("n"))
-    return _drain(spark, found, path, "complete").groupBy("user_id").agg(F.count("*").alias("sessions"))
+    span = spark.read.parquet(f"{path}/in").agg(F.max("at").alias("last"), F.expr("coalesce(unix_seconds(max(at)) - unix_seconds(min(at)), 0) + 1").alias("n"))
+    behind = span.first()["n"]
+    closing = span.select(F.lit(None).cast("long").alias("user_id"), F.expr(f"last + make_dt_interval(0, 2, 0, {behind})").alias("at"))
+    closing.write.mode("append").parquet(f"{path}/in")
+    found = s.withWatermark("at", f"{behind} seconds").groupBy("user_id", F.session_window("at", "1 hour")).agg(F.count("*").alias("n"))
+    with settings(spark, spark__sql__streaming__stateStore__providerClass="org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider"):
+        return _to_files(spark, found.select("user_id"), path).groupBy("user_id").agg(F.count("*").alias("sessions"))
 
 
 @query(
