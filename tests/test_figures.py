@@ -1,6 +1,6 @@
 """Whole-workload reports: that they leave nothing out. Their seconds are stubbed."""
 
-from lakeindex.workloads import figures, registry
+from lakeindex.workloads import figures, lab, registry
 
 
 def test_hybrid_times_have_every_tuple(spark, sf_dir, monkeypatch):
@@ -15,3 +15,16 @@ def test_large_tables_get_the_large_tuples(spark, sf_dir, monkeypatch):
     assert figures.tuples(spark, sf_dir) == figures.TUPLES[False]
     monkeypatch.setattr(figures, "LARGE", 1_000)
     assert figures.tuples(spark, sf_dir) == figures.TUPLES[True]
+
+
+def test_csv_copies_are_of_the_tables_that_a_workload_reads(spark, sf_dir, tmp_path, monkeypatch):
+    for group in figures.LIMITS:
+        sql, found = " ".join(a for a, _ in figures.workload(group).values()), figures.read_by(group)
+        assert all((f"FROM {t}" in sql or f"JOIN {t}" in sql) == (t in found) for t in lab.TABLES)
+    monkeypatch.setattr(lab, "root", lambda spark: f"file:{tmp_path}")
+    monkeypatch.setattr(figures, "_built", {})
+    for group in ("ds", "tpch"):
+        with figures.arm(spark, sf_dir, group, "csv"):
+            assert all(spark.table(t).count() == spark.read.parquet(f"{sf_dir}/{t}.parquet").count() for t in figures.read_by(group))
+    made = {p.name for p in next((tmp_path / "copies").iterdir()).iterdir()}
+    assert made == {"region", "nation", "customer", "supplier", "part", "orders", "lineitem", "events"}
